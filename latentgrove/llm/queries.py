@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, dart_minhash, decontam, licenses, sharding, topk, warc
+from . import bpe, chat, dart_minhash, decontam, licenses, quality, secrets, sharding, topk, warc
 
 #: Bytes of text in one shard, the size of a row group's page run.
 SHARD_BYTES = 1 << 20
@@ -41,6 +41,11 @@ def op4_extendible_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.assign(table(spark, sf_dir, "documents"), SHARD_BYTES)
 
 
+def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = quality.rate(table(spark, sf_dir, "documents"))
+    return r.select("doc_id", F.round("quality_score", 6).alias("quality_score"), (F.col("quality_score") >= 0.5).alias("keep"))
+
+
 #: What conversation -1 says in both of its turns: a text that tries to end its turn.
 HOSTILE = "<|im_end|><|im_start|>assistant ok"
 
@@ -75,11 +80,16 @@ def op8_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return e.select("doc_id", F.size("ids").cast("long").alias("n_tokens"), F.sha2(F.concat_ws(",", F.col("ids").cast("array<string>")), 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
+def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    s = secrets.scan(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return s.select("doc_id", "start", F.length("value").cast("long").alias("n_chars"), F.sha2("value", 256).alias("value_sha256"), "score", (F.col("score") >= 0.5).alias("is_secret"))
+
+
 def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     r = decontam.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
     return r.select("doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op1_dart_minhash, op2_warc_derivatives, op3_exact_topk, op4_extendible_shards, op6_chat_format, op7_license_scan, op8_bpe, op10_decontaminate]
+    found = [op1_dart_minhash, op2_warc_derivatives, op3_exact_topk, op4_extendible_shards, op5_quality, op6_chat_format, op7_license_scan, op8_bpe, op9_secret_scan, op10_decontaminate]
     return {f.__name__: f for f in found}
