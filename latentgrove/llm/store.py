@@ -1,20 +1,5 @@
 """Intermediate tables in the folder that all executors share."""
 
-from __future__ import annotations
+from ..sources.store import keep, ready
 
-import tempfile
-
-from pyspark.sql import DataFrame, SparkSession
-
-
-def ready(spark: SparkSession) -> None:
-    """Let checkpoint() work: the folder named by spark.checkpoint.dir, or, where none is (tests), a temporary one."""
-    sc = spark.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
-
-
-def keep(df: DataFrame) -> DataFrame:
-    """The same rows, computed once and read from the shared folder afterwards."""
-    ready(df.sparkSession)
-    return df.checkpoint(eager=True)
+__all__ = ["keep", "ready"]
