@@ -20,10 +20,15 @@ def ready(spark: SparkSession) -> None:
         sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
 
 
-def keep(df: DataFrame) -> DataFrame:
-    """The same rows, computed once and read from the shared folder afterwards; survives a lost executor."""
+def keep(df: DataFrame, rows: int = 200_000) -> DataFrame:
+    """The same rows, computed once and read from the shared folder afterwards; survives a lost executor.
+
+    Partitions are merged to about ``rows`` rows each, so that small tables do not carry on as many tiny tasks.
+    """
     ready(df.sparkSession)
-    return df.checkpoint(eager=True)
+    out = df.checkpoint(eager=True)
+    parts = out.rdd.getNumPartitions()
+    return out.coalesce(max(1, -(-out.count() // rows))) if parts > 1 else out
 
 
 def save_forest(forest, path: str) -> None:
