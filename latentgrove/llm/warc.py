@@ -31,6 +31,10 @@ HIDDEN = ["script", "style", "noscript", "template"]
 BLOCKS = ["p", "br", "div", "li", "ul", "ol", "tr", "table", "h[1-6]", "article", "section", "header", "footer", "nav", "title", "body", "head", "blockquote", "pre", "hr"]
 
 
+HIDDEN_TEXT = r"(?is)<!--.*?(?:-->|\z)|" + "|".join(rf"<{t}\b.*?(?:</{t}\s*>|\z)" for t in HIDDEN)
+BLOCK_TAG = rf"(?i)</?(?:{'|'.join(BLOCKS)})\b[^>]*>"
+
+
 def record_id(kind: str, *parts: Column) -> Column:
     h = F.md5(F.concat_ws("\n", F.lit(kind), *parts))
     cut = [F.substring(h, a, n) for a, n in ((1, 8), (9, 4), (13, 4), (17, 4), (21, 12))]
@@ -43,11 +47,9 @@ def digest(block: Column) -> Column:
 
 def strip(html: Column) -> Column:
     """Visible text: one line per block element, no blank lines."""
-    s = F.regexp_replace(html, "(?s)<!--.*?(?:-->|$)", " ")
-    for tag in HIDDEN:
-        s = F.regexp_replace(s, rf"(?is)<{tag}\b.*?(?:</{tag}\s*>|$)", " ")
-    s = F.regexp_replace(s, r"\s+", " ")
-    s = F.regexp_replace(s, rf"(?i)</?(?:{'|'.join(BLOCKS)})\b[^>]*>", "\n")
+    s = F.regexp_replace(html, HIDDEN_TEXT, " ")
+    s = F.regexp_replace(s, r"[ \t\r\n\f]+", " ")
+    s = F.regexp_replace(s, BLOCK_TAG, "\n")
     s = F.regexp_replace(s, r"<[a-zA-Z/!?][^>]*>", "")
     for name, char in ENTITIES.items():
         s = F.replace(s, F.lit(name), F.lit(char))
@@ -61,13 +63,14 @@ def responses(pages: DataFrame, page_id: str = "page_id", url: str = "url", html
     p = pages.select(F.col(page_id).alias("page_id"), text_of(url).alias("uri"), F.lit(date).alias("date"), text_of(html).alias("payload"))
     head = F.concat(F.lit(f"HTTP/1.1 200 OK{EOL}Content-Type: text/html; charset=utf-8{EOL}Content-Length: "), F.octet_length("payload").cast("string"))
     p = p.withColumn("http_head", head)
-    return p.select("*", record_id("response", F.col("uri"), F.col("date"), F.sha2("payload", 256)).alias("id"), digest(F.concat("http_head", F.lit(RECORD_END), "payload")).alias("block_digest"), digest(F.col("payload")).alias("payload_digest"))
+    p = p.withColumn("payload_digest", digest(F.col("payload")))
+    return p.select("*", record_id("response", F.col("uri"), F.col("date"), F.col("payload_digest")).alias("id"), digest(F.concat("http_head", F.lit(RECORD_END), "payload")).alias("block_digest"))
 
 
 def derive(resp: DataFrame) -> DataFrame:
     """One row per response with both derivatives' ids, blocks and digests."""
     d = resp.withColumn("text", strip(F.col("payload")))
-    d = d.withColumns({"title": F.trim(F.regexp_replace(F.regexp_extract("payload", r"(?is)<title[^>]*>(.*?)</title", 1), r"\s+", " ")), "n_links": F.size(F.regexp_extract_all("payload", F.lit(r"(?i)<a\s[^>]*href="), F.lit(0))).cast("long")})
+    d = d.withColumns({"title": F.trim(F.regexp_replace(F.regexp_extract("payload", r"(?is)<title[^>]*>(.*?)</title", 1), r"[ \t\r\n\f]+", " ")), "n_links": F.size(F.regexp_extract_all("payload", F.lit(r"(?i)<a\s[^>]*href="), F.lit(0))).cast("long")})
     source = F.struct(F.col("id").alias("WARC-Record-ID"), F.lit("response").alias("WARC-Type"), F.col("uri").alias("WARC-Target-URI"), F.col("date").alias("WARC-Date"), F.col("block_digest").alias("WARC-Block-Digest"), F.col("payload_digest").alias("WARC-Payload-Digest"))
     facts = F.struct(source.alias("source"), F.col("http_head").alias("http_head"), F.struct(F.col("title").alias("title"), F.col("n_links").alias("links"), F.octet_length("payload").alias("length")).alias("html"))
     d = d.withColumn("metadata", F.to_json(facts))
