@@ -22,6 +22,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from .store import keep
+
 BITS = 60
 
 
@@ -57,7 +59,8 @@ def assign(docs: DataFrame, limit: int, doc_id: str = "doc_id", text: str = "tex
     found = rows.join(directory(rows, limit, 0, depth).withColumnRenamed("prefix", "q"), _prefix(F.col("h"), depth) == F.col("q"), "left").drop("q")
     found = found.withColumn("local", F.coalesce("local", F.lit(0)))
     while depth < BITS and not found.filter(F.col("local") > depth).isEmpty():
-        deeper = min(BITS, depth + 8)
+        found = keep(found)  # each round reads the one before twice
+        deeper = min(BITS, depth + 16)
         more = directory(found.filter(F.col("local") > depth).select("h", "bytes"), limit, depth, deeper).select(F.col("prefix").alias("q"), F.col("local").alias("next"))
         found = found.join(more, _prefix(F.col("h"), deeper) == F.col("q"), "left").withColumn("local", F.coalesce("next", "local")).drop("q", "next")
         depth = deeper
