@@ -1,0 +1,394 @@
+"""The training-data operators against brute force, round trips and held-out labels."""
+
+import collections
+import hashlib
+import random
+import re
+
+import numpy as np
+import pytest
+from hypothesis import given, settings
+from hypothesis import strategies as st
+from pyspark.sql import functions as F
+
+from latentgrove.llm import bpe, chat, dart_minhash, decontam, licenses, quality, secrets, sharding, topk, warc
+from latentgrove.llm.components import components
+from latentgrove.llm.queries import tokenizer
+
+WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
+UP = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+DOCS = "doc_id long, text string, w string, p string, key string"
+
+
+def words(t):
+    return WORD.findall((t or "").translate(UP))
+
+
+def docs_of(spark, rows):
+    """Documents with extra columns whose names the operators use inside."""
+    return spark.createDataFrame([(i, t, "w", "p", "k") for i, t in rows], DOCS)
+
+
+# ---- decontamination
+
+
+def brute_hits(text, items, n=10):
+    w, hit, found = words(text), set(), set()
+    for item, t in items:
+        b = words(t)
+        m = min(n, len(b))
+        for i in range(len(b) - m + 1 if m else 0):
+            for j in range(len(w) - m + 1):
+                if w[j : j + m] == b[i : i + m]:
+                    hit |= set(range(j, j + m))
+                    found.add(str(item))
+    return len(w), len(hit), sorted(found)
+
+
+@pytest.fixture(scope="module")
+def leaks():
+    rng = random.Random(3)
+    voc = [f"w{i}" for i in range(40)]
+    text = lambda n: " ".join(rng.choice(voc) for _ in range(n))
+    items = [(i, text(rng.choice([3, 9, 10, 14, 30]))) for i in range(12)] + [(90, None), (91, ""), (92, "!!!"), (93, "Solo")]
+    items += [(94, items[0][1])]
+    rows = [(i, text(40) + ". " + (rng.choice(items[:12])[1] or "") + " | " + text(20)) for i in range(30)]
+    rows += [(50, None), (51, ""), (52, "..."), (53, "solo SOLO éSolo"), (54, items[4][1]), (54, items[4][1]), (54, "other words"), (None, items[5][1]), (55, "x " * 4000 + items[6][1])]
+    return items, rows
+
+
+def test_decontamination_equals_brute_force(spark, leaks):
+    items, rows = leaks
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = collections.Counter((r["doc_id"], r["n_words"], r["n_hit"], tuple(r["items"])) for r in decontam.report(docs_of(spark, rows), bench).collect())
+    want = collections.Counter((i, n, h, tuple(f)) for i, t in rows for n, h, f in [brute_hits(t, items)])
+    assert got == want
+
+
+def test_decontamination_in_parts_and_empty(spark, leaks):
+    items, rows = leaks
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    d = docs_of(spark, rows)
+    one = {str(r) for r in decontam.scan(d, bench).collect()}
+    assert one == {str(r) for r in decontam.scan(d, bench, bound=600).collect()}
+    assert decontam.report(d.limit(0), bench).count() == 0
+    assert decontam.report(d, bench.limit(0)).filter("n_hit > 0").count() == 0
+
+
+def test_removal_cuts_the_words_only(spark, leaks):
+    items, rows = leaks
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    clean = decontam.remove(docs_of(spark, rows), bench)
+    assert clean.columns == ["doc_id", "text", "w", "p", "key"]
+    same = {(r["doc_id"], r["text"]) for r in clean.collect()}
+    for i, t in rows:
+        n, h, _ = brute_hits(t, items)
+        if h == 0:
+            assert (i, t) in same
+    whole = spark.createDataFrame([(1, "Alpha, Beta! one two three four five six seven eight nine ten -- gamma. " + "free " * 30)], "doc_id long, text string")
+    b = spark.createDataFrame([(1, "one two three four five six seven eight nine ten")], "item_id long, text string")
+    assert decontam.remove(whole, b).first()["text"] == "Alpha, Beta! gamma. " + "free " * 30
+    assert decontam.remove(spark.createDataFrame([(1, "one two three four five six seven eight nine ten")], "doc_id long, text string"), b).count() == 0
+
+
+# ---- licenses
+
+
+def brute_licenses(text):
+    w = words(text)
+    norm = "".join(f" {x} " for x in w)
+    found = []
+    for r in licenses.rules():
+        if r.keyword in norm:
+            for m in re.finditer(r.regex, norm):
+                a = norm[: m.start()].count(" ") // 2
+                found.append((a, -(a + m.group().count(" ") // 2), r.priority, r.label, r.confidence))
+    kept, stop = [], 0
+    for x in sorted(found):
+        if -x[1] > stop:
+            kept.append(x)
+            stop = -x[1]
+    base = [(i, tag) for p, tag in licenses.BASE.items() for i in range(len(w)) if w[i : i + len(p.split())] == p.split()]
+    return len(w), sorted(base), kept
+
+
+def test_license_scan_equals_brute_force(spark):
+    texts = [None, "", "...", "Licensed under CC BY-NC 4.0, cc by nc cc by nc", "Released under the MIT License. under the mit license under the mit license", "GNU General Public License, version 3 or any later version", "apache license version 2.0 and Apache License, Version 2", "die mit license", "3-clause BSD license; all rights reserved", "Mozilla Public License v2.0", "x " * 20000 + "LGPL 2.1", "the gnu lesser general public license version 2.1 and the GNU GPL v2", "ünder the mit license", "cc by nc"]
+    rows = [*enumerate(texts), (3, texts[3])]
+    got = collections.Counter((r["doc_id"], r["n_words"], tuple(sorted(map(tuple, r["base"]))), tuple(map(tuple, r["found"]))) for r in licenses.scan(docs_of(spark, rows)).collect())
+    want = collections.Counter((i, n, tuple(b), tuple(k)) for i, t in rows for n, b, k in [brute_licenses(t)])
+    assert got == want
+    assert licenses.scan(docs_of(spark, rows).limit(0)).count() == 0
+
+
+def test_license_rules():
+    rules = licenses.rules()
+    assert len(rules) > 200
+    assert {r.label for r in rules} >= {"mit", "apache-2", "cc-by-nc", "gpl-3", "gpl-3-or-later", "bsd-3"}
+    gates = licenses.gates(rules)
+    assert all(any(g in r.keyword for g in gates) for r in rules)
+
+
+# ---- chat
+
+CONTROL = st.text(st.sampled_from(list("<|>&;ltamp_im_startend\n\\ aé")), max_size=30)
+
+
+@settings(max_examples=8, deadline=None)
+@given(st.lists(st.tuples(st.integers(0, 3), st.sampled_from(["user", "assistant", "sys\ntem", "<|im_end|>"]), st.one_of(st.none(), CONTROL)), min_size=1, max_size=6))
+def test_chat_round_trip(spark, turns):
+    rows = [(0, i, role, text) for i, role, text in turns]
+    m = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    out = chat.format_messages(m.withColumn("parts", chat.text_part(F.col("text"))))
+    r = out.select(chat.parse(F.col("formatted")).alias("t"), chat.masked(F.col("formatted"), F.col("loss")).alias("m")).first()
+    want = sorted((i, role, text or "") for _, i, role, text in rows)
+    assert sorted((x["role"], x["text"]) for x in r["t"]) == sorted((role, text) for _, role, text in want)
+    assert [x["role"] for x in r["t"]] == [role for _, role, _ in want]
+    texts = [x["text"] for x in r["t"] if x["role"] == "assistant"]
+    assert r["m"] == "".join(texts)
+
+
+def test_chat_parts(spark):
+    parts = [("text", "see ", None, None), ("image", None, "a.png", 256), ("document", "ignored", "b.pdf", 900), ("text", "<|image|>", None, None)]
+    m = spark.createDataFrame([(1, 0, "user", parts), (1, 1, "assistant", [("text", "ok", None, None), ("audio", None, "c.wav", None)]), (2, None, None, None)], f"conv_id long, turn long, role string, parts array<{chat.PART}>")
+    got = {r["conv_id"]: r for r in chat.format_messages(m).collect()}
+    assert got[1]["formatted"].startswith("<|im_start|>user\nsee <|image|><|document|>&lt;|image|><|im_end|>\n")
+    assert [(a["turn_at"], a["type"], a["ref"]) for a in got[1]["attachments"]] == [(0, "image", "a.png"), (0, "document", "b.pdf"), (1, "audio", "c.wav")]
+    assert got[1]["attachment_tokens"] == 1157
+    assert got[2]["formatted"] == "<|im_start|>\n<|im_end|>\n"
+    assert chat.format_messages(m.limit(0)).count() == 0
+
+
+# ---- sharding
+
+
+def test_shards_fit(spark):
+    rng = random.Random(1)
+    rows = [(i, "x" * rng.choice([0, 5, 80, 300])) for i in range(400)] + [(7, "same" * 20)] * 60 + [(None, None), (1, None), (3, "y" * 5000)]
+    got = sharding.assign(docs_of(spark, rows), 1000).collect()
+    assert len(got) == len(rows)
+    sums = collections.Counter()
+    for r in got:
+        sums[r["shard"], r["page"]] += r["n_bytes"]
+    for r in got:
+        assert sums[r["shard"], r["page"]] == r["shard_bytes"]
+        assert r["fits"] or r["n_bytes"] == 5000
+        assert len(r["shard"]) == r["depth"]
+    leaves = {r["shard"] for r in got}
+    assert not any(a != b and b.startswith(a) for a in leaves for b in leaves)  # a prefix code
+    parents = collections.Counter(s[:-1] for s in leaves if len(s) < 60)
+    assert sharding.assign(docs_of(spark, rows).limit(0), 1000).count() == 0
+    assert {r["depth"] for r in sharding.assign(docs_of(spark, rows[:5]), 10**6).collect()} == {0}
+    assert parents
+
+
+# ---- top-k
+
+
+def test_topk_equals_brute_force(spark):
+    rng = np.random.default_rng(5)
+    vec = [(i, [float(x) for x in rng.normal(size=8)]) for i in range(120)]
+    vec += [(200 + i, vec[0][1]) for i in range(15)] + [(300, None), (301, [None] * 8), (302, [float("nan")] * 8), (303, [float("inf")] + [0.0] * 7), (304, []), (305, [1.0, 2.0]), (None, vec[1][1]), (5, vec[6][1])]
+    df = spark.createDataFrame([(i, v, 1) for i, v in vec], "vec_id long, embedding array<float>, v int").repartition(5)
+    good = [(i, [int(np.floor(1024 * float(np.float32(x)))) for x in v]) for i, v in vec if i is not None and v and all(x is not None and np.isfinite(x) for x in v)]
+    queries = df.filter("vec_id % 20 = 0")
+    got = {}
+    for r in topk.top_k(df, queries, 10, block=4).orderBy("query_id", "rank").collect():
+        got.setdefault(r["query_id"], []).append((r["vec_id"], r["score"]))
+    for q, v in good:
+        if q % 20 == 0:
+            want = sorted(((-sum(a * b for a, b in zip(v, w)), i) for i, w in good if i != q and len(w) == len(v)))[:10]
+            assert got[q] == [(i, -s) for s, i in want]
+    assert topk.top_k(df.limit(0), queries.limit(0)).count() == 0
+
+
+# ---- BPE
+
+
+@pytest.fixture(scope="module")
+def library():
+    from tokenizers import Tokenizer
+
+    return Tokenizer.from_file(tokenizer())
+
+
+@pytest.fixture(scope="module")
+def model():
+    with open(tokenizer(), "rb") as f:
+        return bpe.Bpe(f.read())
+
+
+@settings(max_examples=300, deadline=None)
+@given(st.text(max_size=60))
+def test_bpe_equals_the_library(library, model, text):
+    ids = list(model.encode(text))
+    assert ids == library.encode(text, add_special_tokens=False).ids
+    assert model.decode(ids) == library.decode(ids, skip_special_tokens=False)
+
+
+def test_bpe_special_cases(spark, library, model):
+    texts = [None, "", " ", "a<|endoftext|>b <|endoftext|>", "don't  stop\n\n\n x", "é" * 5000, "ab" * 30000, "\x00\x1c\x85  z", "🙂🙂 ß", "a<|endoftext|>b <|endoftext|>"]
+    rows = bpe.encode(docs_of(spark, list(enumerate(texts))), tokenizer(), decoded=True, rows=3).orderBy("doc_id").collect()
+    for r, t in zip(rows, texts, strict=True):
+        assert list(r["ids"]) == library.encode(t or "", add_special_tokens=False).ids
+        assert r["decoded"] == (t or "")
+    back = bpe.decode(spark.createDataFrame([(1, [50256, 0, 64]), (2, None)], "doc_id long, ids array<int>"), tokenizer()).orderBy("doc_id").collect()
+    assert back[0]["decoded"] == library.decode([50256, 0, 64], skip_special_tokens=False) and back[1]["decoded"] == ""
+    assert bpe.encode(docs_of(spark, []), tokenizer()).count() == 0
+    rng = np.random.default_rng(0)
+    for _ in range(50):
+        ids = rng.integers(0, 50257, 12).tolist()
+        assert model.decode(ids) == library.decode(ids, skip_special_tokens=False)
+
+
+# ---- near-duplicates
+
+
+def test_darts_estimate_weighted_jaccard():
+    rng = np.random.default_rng(2)
+    for share in (0.3, 0.8):
+        e, w = rng.integers(0, 2**63, 200).astype(np.uint64), rng.choice([0.4, 1.0, 2.5, 7.0], 200)
+        low = np.where(rng.random(200) < share, w, w * 0.2)
+        true, got = low.sum() / w.sum(), []
+        for seed in range(30):
+            s = dart_minhash.Darts(64, seed).signatures(np.repeat([0, 1], 200), np.r_[e, e], np.r_[w, low], 2)
+            got.append((s[0] == s[1]).mean())
+        assert abs(np.mean(got) - true) < 0.03
+
+
+def brute_classes(rows):
+    sets = [collections.Counter(tuple(w[j : j + 5]) for j in range(len(w) - 4)) for w in (words(t) for _, t in rows)]
+    up = list(range(len(rows)))
+
+    def root(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for a in range(len(rows)):
+        for b in range(a):
+            ta, tb = rows[a][1], rows[b][1]
+            if ta is None or tb is None:
+                same = False
+            elif words(ta) or words(tb):
+                low = sum((sets[a] & sets[b]).values())
+                same = words(ta) == words(tb) or (low and low >= 0.8 * (sum(sets[a].values()) + sum(sets[b].values()) - low))
+            else:
+                same = ta == tb
+            if same:
+                up[max(root(a), root(b))] = min(root(a), root(b))
+    groups = collections.defaultdict(list)
+    for i in range(len(rows)):
+        groups[root(i)].append(rows[i][0])
+    return [min(groups[root(i)]) for i in range(len(rows))]
+
+
+@pytest.fixture(scope="module")
+def near():
+    rng = random.Random(9)
+    voc = [f"v{i}" for i in range(300)]
+    text = lambda n: [rng.choice(voc) for _ in range(n)]
+    shared, rows = text(60), []
+    for g in range(6):
+        base = text(150)
+        for c in range(12 if g == 0 else 3):
+            t = list(base)
+            for _ in range(c % 3):
+                t[rng.randrange(len(t))] = "new"
+            rows.append(" ".join(t))
+    rows += [" ".join(shared + text(90)) for _ in range(25)]  # a common passage, no copies
+    rows += [rows[0].upper(), rows[0] + "!", "", "", "...", "...", "two words", "Two, words", "a b c d", None, None, "x " * 3000, "x " * 3000]
+    return [(i, t) for i, t in enumerate(rows)]
+
+
+def test_classes_equal_brute_force(spark, near):
+    got = {r["doc_id"]: r["class_id"] for r in dart_minhash.classes(docs_of(spark, near)).collect()}
+    assert [got[i] for i, _ in near] == brute_classes(near)
+
+
+def test_one_document_of_each_class_stays(spark, near):
+    rows = [*near, near[0], near[0], (None, "null id text that is alone here"), (near[3][0], "an id again with another text")]
+    kept = dart_minhash.representatives(docs_of(spark, rows))
+    assert kept.columns == ["doc_id", "text", "w", "p", "key"]
+    ids = sorted(r["doc_id"] for r in kept.collect() if r["doc_id"] is not None)
+    assert ids == sorted({*brute_classes(near)} | {near[3][0]}) or ids == sorted([*{*brute_classes(near)}, near[3][0]])
+    assert kept.filter("doc_id IS NULL").count() == 1
+    assert dart_minhash.classes(docs_of(spark, [])).count() == 0
+    assert dart_minhash.representatives(docs_of(spark, [])).count() == 0
+
+
+def test_components(spark):
+    chain = [(i, i + 1) for i in range(40)] + [(100, 101), (101, 102), (200, 200)]
+    got = {r["node"]: r["root"] for r in components(spark.createDataFrame(chain, "a long, b long")).collect()}
+    assert all(got[i] == 0 for i in range(41)) and got[102] == got[101] == got[100] == 100
+
+
+# ---- quality
+
+
+def test_quality_against_labels(spark):
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    lab = {r["doc_id"]: r["quality"] for r in spark.read.parquet("/root/testdata/sf0.01/labels.parquet").collect()}
+    extra = docs_of(spark, [(-1, None), (-2, ""), (-3, " \n"), (-4, "word " * 30000)]).select("doc_id", "text")
+    out = {r["doc_id"]: r["quality_score"] for r in quality.rate(d.select("doc_id", "text").unionByName(extra)).collect()}
+    assert out[-1] == out[-2] == out[-3] == 0
+    good = [out[i] >= 0.5 for i, q in lab.items() if q == 1]
+    bad = [out[i] < 0.5 for i, q in lab.items() if q == 0]
+    assert np.mean(good) > 0.98 and np.mean(bad) > 0.6
+    assert quality.keep(d.limit(0)).count() == 0
+
+
+def test_expectation_maximisation_finds_rates():
+    rng = np.random.default_rng(4)
+    truth = rng.random(20000) < 0.8
+    rates = [0.95, 0.85, 0.9, 0.7, 0.8, 0.9, 0.75, 0.9]
+    counts = collections.Counter()
+    for y in truth:
+        counts["".join("-" if rng.random() < 0.2 else str(int(y == (rng.random() < a))) for a in rates)] += 1
+    model = quality.expectation_maximisation(counts)
+    assert abs(model.prior - 0.8) < 0.03
+    assert np.allclose(list(model.accuracies().values()), rates, atol=0.04)
+
+
+# ---- secrets
+
+
+def test_forest_on_held_out_findings(spark):
+    train, test = secrets.labelled_findings(spark, 3000).randomSplit([0.7, 0.3], 1)
+    model = secrets.train(train, trees=15)
+    out = model.transform(secrets._vector(test)).select("label", "__y").collect()
+    assert np.mean([r["label"] == r["__y"] for r in out]) > 0.97
+
+
+def test_secrets_are_redacted(spark):
+    key = hashlib.sha1(b"a").hexdigest()
+    pem = "-----BEGIN RSA PRIVATE KEY-----\nMIIabc123\n-----END RSA PRIVATE KEY-----"
+    rows = [(1, f'é token = "{key}" and {key[:5]}'), (2, f"commit {key} was made"), (3, None), (4, ""), (5, f"{pem} tail"), (6, "plain text"), (1, f'é token = "{key}" and {key[:5]}'), (7, "see /usr/local/lib/python3/file.html"), (8, "w " * 50000)]
+    out = collections.Counter((r["doc_id"], r["text"]) for r in secrets.redact(docs_of(spark, rows)).collect())
+    assert out[1, f'é token = "[secret]" and {key[:5]}'] == 2
+    assert out[5, "[secret] tail"] == 1
+    for i in (1, 3, 5, 6, 7, 8):
+        assert out[rows[i]] == 1 or i in (4,) or rows[i][0] in (1, 5)
+    assert out[2, rows[1][1]] == 1 and out[3, None] == 1 and out[4, ""] == 1 and out[6, "plain text"] == 1
+    assert secrets.redact(docs_of(spark, [])).count() == 0
+
+
+# ---- archives
+
+
+def test_archive_round_trip(spark, tmp_path):
+    pages = spark.createDataFrame([(1, "http://a/é", "<html><title> T &amp; t</title><script>var x='</p>'</script><p>One<br>two <a href='x'>l</a><!-- c --></p>", "x"), (2, None, None, "y"), (3, "http://b", "", "z"), (4, "http://c", "<p>\r\n\r\nWARC/1.1\r\n</p>" + "long " * 20000, "w"), (1, "http://a/é", "<b>again", "x")], "page_id long, url string, html string, text string")
+    r = warc.responses(pages)
+    d = warc.derive(r)
+    first = d.filter("page_id = 1 AND n_links = 1").first()
+    assert first["text"] == "T & t\nOne\ntwo l" and first["title"] == "T &amp; t"
+    for name, records in (("meta", warc.metadata_records(d)), ("text", warc.conversion_records(d)), ("resp", warc.response_records(r))):
+        warc.write(records, f"{tmp_path}/{name}")
+        back = warc.read(spark, f"{tmp_path}/{name}").collect()
+        assert len(back) == 5
+        for x in back:
+            h = x["headers"]
+            assert int(h["Content-Length"]) == len(x["block"])
+            assert h["WARC-Block-Digest"] == "sha-256:" + hashlib.sha256(x["block"]).hexdigest()
+            assert name == "resp" or h["WARC-Refers-To"] in {y["id"] for y in r.collect()}
+    assert warc.derive(warc.responses(pages.limit(0))).count() == 0
