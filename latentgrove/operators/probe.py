@@ -30,17 +30,25 @@ def route(forest: Forest, queries: DataFrame, broadcast_nodes: int = BROADCAST_N
 
     ``queries``: (query_id, v). A query needs not be an indexed point.
     """
-    inner = forest.nodes.filter(~F.col("is_leaf")).join(F.broadcast(forest.trees), "tree_id").select("tree_id", "seed", "node_id", "split_fx")
-    if inner.count() <= broadcast_nodes:
-        return _route_broadcast(forest, queries, inner)
+    if forest.nodes.filter(~F.col("is_leaf")).count() <= broadcast_nodes:
+        return _route_broadcast(forest, queries, broadcast_nodes)
     return route_by_levels(forest, queries)
 
 
-def _route_broadcast(forest: Forest, queries: DataFrame, inner: DataFrame) -> DataFrame:
+def inner_nodes(forest: Forest, most: int = BROADCAST_NODES) -> tuple[dict[int, int], dict[int, dict[int, int]]]:
+    """Seeds by tree, and splits by tree and node; refuses a node table over the bound."""
+    inner = forest.nodes.filter(~F.col("is_leaf"))
+    if (n := inner.count()) > most:
+        raise ValueError(f"{n} inner nodes are over the bound of {most}")
     trees = {r["tree_id"]: r["seed"] for r in forest.trees.collect()}
     splits: dict[int, dict[int, int]] = {t: {} for t in trees}
     for r in inner.select("tree_id", "node_id", "split_fx").toLocalIterator():
         splits[r["tree_id"]][r["node_id"]] = r["split_fx"]
+    return trees, splits
+
+
+def _route_broadcast(forest: Forest, queries: DataFrame, most: int) -> DataFrame:
+    trees, splits = inner_nodes(forest, most)
     shared = queries.sparkSession.sparkContext.broadcast((trees, splits, rules_of(forest)))
 
     def run(batches):

@@ -11,12 +11,12 @@ from ..operators import baselines as B
 from ..operators import clean as C
 from ..operators import latent as L
 from ..operators import metrics as M
-from ..sources.store import keep, load
+from ..sources.store import keep, load, spread
 from .catalog import query
 
 
 def docs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return load(spark, sf_dir, "documents")
+    return spread(load(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def _fold(c: str) -> str:

@@ -13,6 +13,12 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """A scan of fewer splits than cores, dealt out before heavy work on its rows; any larger table stays as it is."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
+
+
 def ready(spark: SparkSession) -> None:
     """Let checkpoint() work: the folder named by spark.checkpoint.dir, or, where none is (tests), a temporary one."""
     sc = spark.sparkContext
