@@ -12,9 +12,10 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from ..functions.text import canonical_url
-from ..functions.vectors import cosine, top_k_per
+from ..functions.vectors import cosine, fix, top_k_per, usable
 from .forest import _ROWS, Forest, _finish, rules_of
-from .probe import route
+from .latent import fold_in
+from .probe import route, search
 
 REQUEST = "type int, info string"
 
@@ -191,3 +192,27 @@ def append_points(forest: Forest, points: DataFrame, new: DataFrame) -> Forest:
 
 def model_id(*parts: object) -> str:
     return hashlib.sha256(repr(parts).encode()).hexdigest()[:16]
+
+
+def answer(requests: DataFrame, model, forest: Forest, points: DataFrame, meta: DataFrame, pages: DataFrame | None = None, k: int = 10, space: str = "original") -> DataFrame:
+    """(query_id, response): requests (query_id, request) to JSON lists; the same on a batch and on each micro-batch.
+
+    Text is folded into the latent space, a URL stands for the text of its page
+    (``pages``: url canonical, body), a vector is taken as it is. Requests that
+    match nothing get no row. meta: (point_id, title, url, ts).
+    """
+    r = parse_requests(requests)
+    text = r.filter("type = 1").select("query_id", "text")
+    if pages is not None:
+        named = r.filter("type = 0").select("query_id", "url").join(pages.select("url", F.col("body").alias("text")), "url")
+        text = text.unionByName(named.select("query_id", "text"))
+    vec = fix_rows(r.filter("type = 2").select("query_id", "vec"))
+    if model is not None:
+        vec = vec.unionByName(fix_rows(fold_in(model, text, doc_id="query_id").withColumnRenamed("doc_id", "query_id")))
+    res = search(forest, vec, k, space=space, points=points, exclude_self=False)
+    return format_response(res, meta)
+
+
+def fix_rows(vectors: DataFrame) -> DataFrame:
+    """(query_id, v) of usable vectors."""
+    return vectors.filter(usable("vec")).select("query_id", fix("vec").alias("v"))

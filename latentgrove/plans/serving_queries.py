@@ -212,3 +212,32 @@ def known_items(spark: SparkSession, sf_dir: str, rank: int = 64) -> DataFrame:
 
 
 add("known_items", known_items)
+
+
+@query()
+def answered_text(spark, sf_dir):
+    """User turns as text requests over latent documents: cleaning, fold-in, forest, re-rank, JSON."""
+    a, model = latent(spark, sf_dir)
+    vec = keep(Fo.prepare(model.transform(a), "doc_id", "vec"))
+    f = Fo.build_forest(vec, TREES, LEAF, SEED)
+    c = load(spark, sf_dir, "conversations").filter("role = 'user'").limit(20)
+    r = c.select((F.col("conv_id") * 1000 + F.col("turn")).alias("query_id"), F.to_json(F.struct(F.lit(1).alias("type"), F.col("text").alias("info"))).alias("request"))
+    meta = load(spark, sf_dir, "documents").select(F.col("doc_id").alias("point_id"), F.substring("text", 1, 40).alias("title"), F.lit(None).cast("string").alias("url"), F.lit(None).cast("timestamp").alias("ts"))
+    return S.answer(r, model, f, vec, meta)
+
+
+@query()
+def example_lists(spark, sf_dir):
+    """The ten nearest documents of two fixed ones."""
+    a, model = latent(spark, sf_dir)
+    vec = Fo.prepare(model.transform(a), "doc_id", "vec")
+    res = B.exact_knn(vec, asked(vec, 2), K)
+    d = load(spark, sf_dir, "documents").select(F.col("doc_id").alias("point_id"), "lang", F.substring("text", 1, 40).alias("title"))
+    return res.join(d, "point_id").select("query_id", "rank", "point_id", F.round("score", 4).alias("score"), "lang", "title")
+
+
+@query("SELECT (doc_id // 1000)::BIGINT AS part, count(*) AS n, avg(n_chars) AS mean, round(stddev_samp(n_chars), 6) AS deviation FROM documents GROUP BY 1")
+def variation(spark, sf_dir):
+    d = load(spark, sf_dir, "documents").withColumn("part", F.floor(F.col("doc_id") / 1000))
+    n = d.groupBy("part").agg(F.count("*").alias("n"))
+    return n.join(M.variation(d, "n_chars", ["part"]), "part").select("part", "n", "mean", F.round("deviation", 6).alias("deviation"))

@@ -221,3 +221,39 @@ def service_times(spark, sf_dir):
 @query()
 def build_times(spark, sf_dir):
     return bench_build(spark, sf_dir)
+
+
+@query()
+def equal_sized_pairs(spark, sf_dir):
+    """More trees with small leaves against fewer with large ones, at the same sum of leaf sizes."""
+    pts, q, truth = _setup(spark, sf_dir)
+    out = None
+    for target in (160, 320):
+        for leaf, trees in plan_forest(target, (10, 40)):
+            one = sweep_space(pts, q, truth, (leaf,), (trees,)).withColumn("target", F.lit(target))
+            out = one if out is None else out.unionByName(one)
+    return _rounded(out)
+
+
+@query()
+def latent_precision_grid(spark, sf_dir):
+    """The same grid on latent documents, whose vectors have structure."""
+    from .cleaning_queries import latent
+
+    a, model = latent(spark, sf_dir)
+    vec = keep(Fo.prepare(model.transform(a), "doc_id", "vec"))
+    q = asked(vec)
+    return _rounded(sweep_space(vec, q, keep(B.exact_knn(vec, q, K)), (10, 40), (1, 4, 16)))
+
+
+@query()
+def latent_projected_grid(spark, sf_dir):
+    """Cubic against average weighting on latent documents, without the vectors."""
+    from .cleaning_queries import latent
+
+    a, model = latent(spark, sf_dir)
+    vec = keep(Fo.prepare(model.transform(a), "doc_id", "vec"))
+    q = asked(vec)
+    truth = keep(B.exact_knn(vec, q, K))
+    both = [sweep_space(vec, q, truth, (20,), (8, 32), space="projected", weighting=w) for w in ("cubic", "average")]
+    return _rounded(both[0].unionByName(both[1]))
