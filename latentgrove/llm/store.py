@@ -1,5 +1,24 @@
 """Intermediate tables in the folder that all executors share."""
 
-from ..sources.store import keep, ready
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+
+from ..sources.store import keep as _keep
+from ..sources.store import ready
 
 __all__ = ["keep", "ready"]
+
+_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+def keep(df: DataFrame, rows: int = 200_000, batch: int | None = None) -> DataFrame:
+    """The same rows, computed once. ``batch``: rows handed to Python at once meanwhile, which bounds a worker's memory."""
+    conf = df.sparkSession.conf
+    before = conf.get(_BATCH)
+    if batch:
+        conf.set(_BATCH, str(batch))
+    try:
+        return _keep(df, rows)
+    finally:
+        conf.set(_BATCH, before)
