@@ -56,13 +56,28 @@ def range_lookup(points: DataFrame, cdf: DataFrame, value: str, lo: str, hi: str
     return points.withColumn("cell", F.floor(F.col(value) / cell)).join(grid, "cell").filter((F.col(value) >= F.col(lo)) & (F.col(value) < F.col(hi))).drop("cell")
 
 
+def _before(sums: DataFrame) -> DataFrame:
+    """(b, before): sum of n over the lower slices; there are at most 4096."""
+    return sums.select("b", F.coalesce(F.sum("n").over(W.orderBy("b").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+
+
+def _global_rank(df: DataFrame, hashed: str, order: list[str]) -> DataFrame:
+    """Adds b, the first three hex digits of a digest, and x, the rank from 1 by ``order``: ranked in slices, never in one task."""
+    cut = df.withColumn("b", F.substring(hashed, 1, 3))
+    before = _before(cut.groupBy("b").agg(F.count("*").alias("n")))
+    ranked = cut.withColumn("r", F.row_number().over(W.partitionBy("b").orderBy(*order)))
+    return ranked.join(F.broadcast(before), "b").withColumn("x", F.col("before") + F.col("r")).drop("r", "before")
+
+
 def zipf_requests(items: DataFrame, n_requests: int, alpha: float = 1.0, seed: int = 1) -> DataFrame:
     """(seq, item): draws from items (column item), whose popularity ranks follow a hash order. Exact integer weights floor(1e9 x^-alpha)."""
     spark = items.sparkSession
-    ranked = items.withColumn("x", F.row_number().over(W.orderBy(F.md5(F.concat(F.lit(f"{seed}:"), F.col("item").cast("string"))), "item")))  # one ordered list of items, as ranks need
+    ranked = _global_rank(items.withColumn("h", F.md5(F.concat(F.lit(f"{seed}:"), F.col("item").cast("string")))), "h", ["h", "item"])
     w = F.floor(F.lit(1e9) / F.col("x")) if alpha == 1.0 else F.floor(F.lit(1e9) * F.pow(F.col("x").cast("double"), F.lit(-float(alpha))))
-    cum = ranked.withColumn("w", w.cast("long")).withColumn("hi", F.sum("w").over(W.orderBy("x").rowsBetween(W.unboundedPreceding, 0)))
-    cdf = cum.select("item", (F.col("hi") - F.col("w")).alias("lo"), "hi")
+    cell = ranked.withColumn("w", w.cast("long"))
+    own = F.sum("w").over(W.partitionBy("b").orderBy("x").rowsBetween(W.unboundedPreceding, 0))
+    cum = cell.withColumn("own", own).join(F.broadcast(_before(cell.groupBy("b").agg(F.sum("w").alias("n")))), "b")
+    cdf = cum.select("item", (F.col("before") + F.col("own") - F.col("w")).alias("lo"), (F.col("before") + F.col("own")).alias("hi"))
     total = cdf.agg(F.max("hi")).first()[0] or 0
     u = F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}:"), F.col("id").cast("string"))), 1, 8), 16, 10).cast("long")
     draws = spark.range(n_requests).select(F.col("id").alias("seq"), F.floor(u.cast("decimal(38,0)") * F.lit(total) / F.lit(1 << 32)).cast("long").alias("at"))
