@@ -26,6 +26,10 @@ from .text import text_of
 #: Documents that train the scorer, about; hash slots of its features.
 SAMPLE, SLOTS = 4000, 4096
 
+#: How often, at least, a labeller is right that only votes bad. Without such a bound the model may take a rare kind of
+#: bad text, good in every other respect, for an error of the one labeller that sees it.
+TRUST = 0.9
+
 # Frequent function words of four languages.
 FUNCTION_WORDS = "the of and to in a is that it for on with as are this be by der die und das in zu den mit von ist ein nicht für auf sich le la les de des et un une du en que qui est pour dans par el los las y una por con se no su"
 
@@ -92,11 +96,20 @@ class WeakModel:
         return out
 
 
+def _trusted(rate: list[dict[str, float]], prior: float) -> list[dict[str, float]]:
+    """Rates of a labeller that only ever votes bad, such that at least ``TRUST`` of its votes are right."""
+    bad, good = (1 - prior) * rate[0]["0"], prior * rate[1]["0"]
+    if good <= (1 - TRUST) * (bad + good) or not 0 < prior < 1:
+        return rate
+    zero = (min(0.9, TRUST * (bad + good) / (1 - prior)), (1 - TRUST) * (bad + good) / prior)
+    return [r | {"0": z, "-": max(1e-6, 1 - z - r["1"])} for r, z in zip(rate, zero, strict=True)]
+
+
 def expectation_maximisation(counts: dict[str, int], rounds: int = 60) -> WeakModel:
     """Rates of conditionally independent labellers from counts of vote patterns."""
     patterns = sorted(counts)
     m = len(patterns[0]) if patterns else 0
-    post = {p: 0.9 * 0.25 ** p.count("0") for p in patterns}  # a bad vote is the rarer sign
+    post = {p: 0.9 * 0.05 ** p.count("0") for p in patterns}  # a bad vote is the rarer and surer sign
     model = WeakModel(0.5, [])
     for _ in range(rounds):
         mass = [sum(counts[p] * (1 - post[p]) for p in patterns), sum(counts[p] * post[p] for p in patterns)]
@@ -106,7 +119,8 @@ def expectation_maximisation(counts: dict[str, int], rounds: int = 60) -> WeakMo
             for p in patterns:
                 cell[0][p[j]] += counts[p] * (1 - post[p])
                 cell[1][p[j]] += counts[p] * post[p]
-            rates.append([{v: x / (mass[c] + 1.5) for v, x in cell[c].items()} for c in range(2)])
+            rate = [{v: x / (mass[c] + 1.5) for v, x in cell[c].items()} for c in range(2)]
+            rates.append(_trusted(rate, mass[1] / max(1e-9, sum(mass))) if all(p[j] != "1" for p in patterns) else rate)
         model = WeakModel(min(1 - 1e-6, max(1e-6, mass[1] / max(1e-9, sum(mass)))), rates)
         post = {p: model.posterior(p) for p in patterns}
     return model
@@ -164,8 +178,8 @@ def train(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", sample: i
     return model, fit([np.asarray(c.values) if c.values is not None else np.zeros(0, int) for c in picked.column(1)], target)
 
 
-def rate(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", sample: int = SAMPLE) -> DataFrame:
-    """All columns of ``docs`` and quality_score (0 to 1)."""
+def rate(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", sample: int = SAMPLE, out: str = "quality_score") -> DataFrame:
+    """All columns of ``docs`` and ``out`` (0 to 1)."""
     model, scorer = train(docs, doc_id, text, sample)
     if scorer is None:
         post = with_votes(docs, text, "__votes")
@@ -173,11 +187,12 @@ def rate(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", sample: in
         own = F.lit(0.0)
         for v in seen:
             own = F.when(F.col("__votes") == v, model.posterior(v)).otherwise(own)
-        return post.withColumn("quality_score", F.when(F.trim(text_of(text)) == "", 0.0).otherwise(own)).drop("__votes")
+        return post.withColumn(out, F.when(F.trim(text_of(text)) == "", 0.0).otherwise(own)).drop("__votes")
     d = docs.withColumn("__cells", slots(text_of(text)))
-    return d.withColumn("quality_score", score(F.col("__cells"), *scorer)).drop("__cells")
+    return d.withColumn(out, score(F.col("__cells"), *scorer)).drop("__cells")
 
 
 def keep(docs: DataFrame, least: float = 0.5, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """Documents that score at least ``least``, with their own columns."""
-    return rate(docs, doc_id, text).filter(F.col("quality_score") >= least).select(*docs.columns)
+    rated = rate(docs, doc_id, text, out="__quality")
+    return rated.filter(F.col("__quality") >= least).select(*docs.columns)

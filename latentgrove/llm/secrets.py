@@ -73,8 +73,11 @@ def features(value: Column, before: Column, after: Column) -> list[Column]:
 
 
 def candidates(docs: DataFrame, text: str = "text") -> DataFrame:
-    """One row per candidate: the columns of ``docs`` but the text, start (from 0, in code points), value, before, after."""
-    keep = [c for c in docs.columns if c != text]
+    """One row per candidate: the columns of ``docs`` but the text, start (from 0, in code points), value, before, after.
+
+    Columns of ``docs`` with these names, or called score or label, are left out.
+    """
+    keep = [c for c in docs.columns if c not in (text, "start", "value", "before", "after", "score", "label")]
     d = docs.select(*keep, text_of(text).alias("__t")).withColumn("__hits", F.regexp_extract_all("__t", F.lit(CANDIDATE), F.lit(0)))
     d = d.withColumn("__gaps", F.when(F.size("__hits") > 0, F.split("__t", CANDIDATE, -1))).drop("__t")
     zero = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<struct<start:bigint,value:string,before:string,after:string>>").alias("out"))
