@@ -306,6 +306,64 @@ def test_classes_equal_brute_force(spark, near):
     assert [got[i] for i, _ in near] == brute_classes(near)
 
 
+def edited_chain(rng, text, n, edits):
+    """Texts that each change other words of the one before, so that only neighbours are near copies."""
+    out, free = [list(text)], []
+    for _ in range(n - 1):
+        t = list(out[-1])
+        for _ in range(edits):
+            free = free or rng.sample(range(2, len(t), 5), len(range(2, len(t), 5)))
+            t[free.pop()] = f"e{rng.randrange(10**9)}"
+        out.append(t)
+    return [" ".join(t) for t in out]
+
+
+def brute_roots(rows):
+    """As brute_classes, for thousands of rows: the k-th occurrence of a shingle is an element of its own."""
+    holders, n = collections.defaultdict(list), []
+    for i, (_, t) in enumerate(rows):
+        w, seen = words(t), collections.Counter()
+        for j in range(len(w) - 4):
+            g = tuple(w[j : j + 5])
+            holders[g, seen[g]].append(i)
+            seen[g] += 1
+        n.append(max(0, len(w) - 4))
+    n, low = np.array(n), np.zeros((len(rows), len(rows)), np.float32)
+    common = [h for h in holders.values() if len(h) > 100]
+    m = np.zeros((len(rows), len(common)), np.float32)
+    for c, h in enumerate(common):
+        m[h, c] = 1
+    low += m @ m.T
+    for h in holders.values():
+        if 1 < len(h) <= 100:
+            low[np.ix_(h, h)] += 1
+    near = np.argwhere(low >= 0.8 * (n[:, None] + n[None, :] - low) - 1e-6)
+    up = list(range(len(rows)))
+
+    def root(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for x, y in near:
+        up[max(root(x), root(y))] = min(root(x), root(y))
+    return [rows[root(i)][0] for i in range(len(rows))]
+
+
+def test_chains_of_edits_and_large_groups_equal_brute_force(spark):
+    rng = random.Random(5)
+    text = lambda n: [f"v{rng.randrange(5000)}" for _ in range(n)]
+    rows = [t for _ in range(12) for t in edited_chain(rng, text(300), 25, 5)]
+    shared = text(120)  # thousands with a common passage, no copies, and chains among them
+    rows += [" ".join(shared + text(80)) for _ in range(2500)]
+    rows += [t for _ in range(6) for t in edited_chain(rng, shared + text(200), 20, 5)]
+    rows = list(enumerate(rows))
+    got = {r["doc_id"]: r["class_id"] for r in dart_minhash.classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    want = brute_roots(rows)
+    assert len(set(want)) < len(rows) - 300 and len(set(want)) > 2500
+    assert [got[i] for i, _ in rows] == want
+
+
 def test_one_document_of_each_class_stays(spark, near):
     rows = [*near, near[0], near[0], (None, "null id text that is alone here"), (near[3][0], "an id again with another text")]
     kept = dart_minhash.representatives(docs_of(spark, rows))
