@@ -28,8 +28,8 @@ _MAPS = (T.MapType, T.VariantType)
 
 _RUN = r"A-Za-z0-9+/_\-"
 # Candidate patterns: private keys, assigned values, runs that hold a digit and a letter.
-PRIVATE = r"-----BEGIN [A-Z ]*PRIVATE KEY-----[\s\S]{0,8000}?-----END [A-Z ]*PRIVATE KEY-----"
-ASSIGNED = r"(?<=(?:pass|passwd|password|secret|token|api_key|apikey|access_key|auth)[\"']{0,1}\s{0,2}[:=]\s{0,2}[\"'])[^\s\"']{8,200}"
+PRIVATE = r"-----BEGIN [A-Z ]*PRIVATE KEY-----(?:[^-]++|-(?!----END [A-Z ]*PRIVATE KEY-----))*+-----END [A-Z ]*PRIVATE KEY-----"
+ASSIGNED = r"(?<=(?:pass|passwd|password|secret|token|api_key|apikey|access_key|auth)[\"']{0,1}\s{0,2}[:=]\s{0,2}[\"'])[^\s\"']{8,}+"
 RUN = rf"(?<![{_RUN}])(?=[{_RUN}]{{0,200}}?[0-9])(?=[{_RUN}]{{0,200}}?[A-Za-z])[{_RUN}]{{16,}}={{0,2}}"
 CANDIDATE = f"{PRIVATE}|{ASSIGNED}|{RUN}"
 

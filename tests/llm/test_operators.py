@@ -431,6 +431,20 @@ def test_secrets_are_redacted(spark):
     assert secrets.redact(docs_of(spark, [])).count() == 0
 
 
+def test_long_secrets_are_found_whole(spark):
+    rng = random.Random(3)
+    some = lambda n: "".join(rng.choice("ABCDEFGHJKLMNPQRSTUVWXYZabcdefghijkmnopqrstuvwxyz0123456789") for _ in range(n))
+    token, body = some(300), "\n".join(some(64) for _ in range(12000 // 65))
+    pem = f"-----BEGIN PRIVATE KEY-----\n{body}\n-----END PRIVATE KEY-----"
+    rows = [(1, f'token = "{token}" and'), (2, f"a {pem} tail"), (3, f"-----BEGIN PRIVATE KEY----- cut {pem} tail"), (4, "-----BEGIN PRIVATE KEY----- " + "-- - " * 30000)]
+    found = collections.defaultdict(list)
+    for r in secrets.candidates(docs_of(spark, rows)).collect():
+        found[r["doc_id"]].append((r["start"], r["value"]))
+    assert found == {1: [(9, token)], 2: [(2, pem)], 3: [(0, rows[2][1][:-5])]}
+    out = {r["doc_id"]: r["text"] for r in secrets.redact(docs_of(spark, rows)).collect()}
+    assert out[1] == 'token = "[secret]" and' and out[2] == "a [secret] tail" and out[4] == rows[3][1]
+
+
 # ---- archives
 
 
