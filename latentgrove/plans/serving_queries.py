@@ -13,7 +13,7 @@ from ..operators import serve as S
 from ..sources.store import keep, load
 from .catalog import add, query
 from .cleaning_queries import _URL, latent
-from .forest_queries import _KNN, _PTS, K, LEAF, SEED, TREES, asked, points, search_sql
+from .forest_queries import _KNN, _PTS, K, LEAF, SEED, TREES, asked, every, points, search_sql
 
 REQUESTS = 2000
 
@@ -145,11 +145,11 @@ def append_routed(spark, sf_dir):
     return M.leaf_stats(f)
 
 
-def judge(spark: SparkSession, sf_dir: str, n: int = 40) -> DataFrame:
+def judge(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(judge, query_id, rank, point_id, rel, reachable): five proxy judges on latent neighbours of documents."""
     a, model = latent(spark, sf_dir)
     vec = Fo.prepare(model.transform(a), "doc_id", "vec")
-    res = keep(B.exact_knn(vec, asked(vec, n), K))
+    res = keep(B.exact_knn(vec, every(vec), K))
     d = load(spark, sf_dir, "documents").select("doc_id", "lang", "source", F.md5("text").alias("h"))
     d = d.join(load(spark, sf_dir, "labels"), "doc_id", "left")
     q = d.select(F.col("doc_id").alias("query_id"), *[F.col(c).alias(f"q_{c}") for c in ("lang", "source", "h", "quality")])
@@ -220,7 +220,7 @@ def answered_text(spark, sf_dir):
     a, model = latent(spark, sf_dir)
     vec = keep(Fo.prepare(model.transform(a), "doc_id", "vec"))
     f = Fo.build_forest(vec, TREES, LEAF, SEED)
-    c = load(spark, sf_dir, "conversations").filter("role = 'user'").limit(20)
+    c = load(spark, sf_dir, "conversations").filter("role = 'user'")
     r = c.select((F.col("conv_id") * 1000 + F.col("turn")).alias("query_id"), F.to_json(F.struct(F.lit(1).alias("type"), F.col("text").alias("info"))).alias("request"))
     meta = load(spark, sf_dir, "documents").select(F.col("doc_id").alias("point_id"), F.substring("text", 1, 40).alias("title"), F.lit(None).cast("string").alias("url"), F.lit(None).cast("timestamp").alias("ts"))
     return S.answer(r, model, f, vec, meta)

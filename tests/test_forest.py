@@ -201,3 +201,10 @@ def test_traffic(spark):
     d = [r["distance"] for r in S.reuse_distance(trace, "item").collect() if r["distance"] is not None]
     sim = {r["capacity"]: r["hits"] for r in S.simulate_cache(trace, [1, 5, 20, 50], "item").collect()}
     assert all(sim[c] == sum(x < c for x in d) for c in sim)
+
+
+def test_searches_ask_every_twentieth_row(spark, data):
+    from latentgrove.plans import QUERIES
+
+    ids = {r["vec_id"] for r in spark.read.parquet(f"{data}/embeddings.parquet").filter("vec_id % 20 = 0").collect()}
+    assert max(ids) > 50 and {r["query_id"] for r in QUERIES["lsh_contrast"](spark, data).select("query_id").distinct().collect()} == ids
