@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
+import uuid
 from dataclasses import fields
 
 from pyspark.sql import DataFrame, SparkSession
@@ -19,11 +22,27 @@ def spread(df: DataFrame) -> DataFrame:
     return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
 
 
+_OWN: dict[str, str] = {}
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share: spark.checkpoint.dir. Where it is unset, a temporary one that goes with the process, in local mode only."""
+    if folder := spark.conf.get("spark.checkpoint.dir", None):
+        return folder.rstrip("/")
+    sc = spark.sparkContext
+    if sc.master.split("[")[0] != "local":
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+    if sc.applicationId not in _OWN:
+        _OWN[sc.applicationId] = tempfile.mkdtemp(prefix="shared-")
+        atexit.register(shutil.rmtree, _OWN[sc.applicationId], ignore_errors=True)
+    return _OWN[sc.applicationId]
+
+
 def ready(spark: SparkSession) -> None:
-    """Let checkpoint() work: the folder named by spark.checkpoint.dir, or, where none is (tests), a temporary one."""
+    """Let checkpoint() work in the shared folder."""
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
+        sc.setCheckpointDir(shared_folder(spark))
 
 
 def keep(df: DataFrame, rows: int = 200_000) -> DataFrame:
@@ -37,6 +56,25 @@ def keep(df: DataFrame, rows: int = 200_000) -> DataFrame:
     return out.coalesce(max(1, -(-out.count() // rows))) if parts > 1 else out
 
 
+def table(df: DataFrame) -> DataFrame:
+    """The same rows, written once as Parquet in the shared folder: of known size to the planner, packed into full splits. ``discard`` deletes it."""
+    spark = df.sparkSession
+    path = f"{shared_folder(spark)}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._kept_at = path
+    return out
+
+
+def discard(*tables: DataFrame | None) -> None:
+    """Delete tables made by ``table`` that no plan reads any more; others are left alone."""
+    for t in tables:
+        if path := t is not None and t.__dict__.get("_kept_at"):
+            spark = t.sparkSession
+            at = spark._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(at, True)
+
+
 def save_forest(forest, path: str) -> None:
     """trees, nodes and members as Parquet; members by tree, so that a probe reads only the trees it asks."""
     forest.trees.write.mode("overwrite").parquet(f"{path}/trees")
