@@ -241,12 +241,12 @@ def mllib_singular_values(spark, sf_dir):
     return _table(spark, "sigma", B.mllib_svd(a, 50, 8)[0])
 
 
-_TFIDF = _U + ", s AS (SELECT q.doc_id AS query_id, d.doc_id AS point_id, round(sum(q.weight * d.weight), 6) AS score FROM u q JOIN u d USING (feature_id) WHERE q.doc_id < 20 AND q.doc_id <> d.doc_id GROUP BY 1, 2) SELECT query_id, (row_number() OVER (PARTITION BY query_id ORDER BY score DESC, point_id))::INT AS rank, point_id, score FROM s QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY score DESC, point_id) <= 10"
+_TFIDF = _U + ", s AS (SELECT q.doc_id AS query_id, d.doc_id AS point_id, round(sum(q.weight * d.weight), 6) AS score FROM u q JOIN u d USING (feature_id) WHERE q.doc_id % 20 = 0 AND q.doc_id <> d.doc_id GROUP BY 1, 2) SELECT query_id, (row_number() OVER (PARTITION BY query_id ORDER BY score DESC, point_id))::INT AS rank, point_id, score FROM s QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY score DESC, point_id) <= 10"
 
 
 @query("WITH " + _TFIDF)
 def tfidf_knn(spark, sf_dir):
     u = C.unit_rows(_weights(spark, sf_dir)[0])
-    return B.tfidf_knn(u, u.select("doc_id").filter("doc_id < 20"), 10)
+    return B.tfidf_knn(u, u.select("doc_id").filter("doc_id % 20 = 0"), 10)
 
 

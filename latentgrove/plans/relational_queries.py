@@ -193,11 +193,12 @@ def fn_array(spark, sf_dir):
     return e.select("vec_id", F.size("embedding").alias("n"), F.size(F.filter("embedding", lambda x: x > 0)).cast("long").alias("positive"), F.round(norm2("embedding"), 6).alias("norm2"), F.element_at("embedding", 3).cast("double").alias("third"))
 
 
-@query("SELECT doc_id, word, n FROM (SELECT doc_id, word, count(*) AS n FROM (SELECT doc_id, unnest(string_split(substr(text, 1, 200), ' ')) AS word FROM documents) GROUP BY 1, 2) WHERE n > 1")
+@query("SELECT doc_id, word, n FROM (SELECT doc_id, word, count(*) AS n FROM (SELECT doc_id, unnest(string_split(text, ' ')) AS word FROM documents) GROUP BY 1, 2) WHERE n > 1")
 def fn_map(spark, sf_dir):
-    t = load(spark, sf_dir, "documents").select("doc_id", F.split(F.substring("text", 1, 200), " ", -1).alias("t"))
-    bag = F.map_from_entries(F.transform(F.array_distinct("t"), lambda w: F.struct(w.alias("word"), F.size(F.filter("t", lambda x: x == w)).cast("long").alias("n"))))
-    kept = t.select("doc_id", F.map_filter(bag, lambda k, v: v > 1).alias("m"))
+    t = load(spark, sf_dir, "documents").select("doc_id", F.explode(F.split("text", " ", -1)).alias("word"))
+    # counted before they meet in a document's map
+    bag = t.groupBy("doc_id", "word").agg(F.count("*").alias("n")).groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct("word", "n"))).alias("m"))
+    kept = bag.select("doc_id", F.map_filter("m", lambda k, v: v > 1).alias("m"))
     return kept.select("doc_id", F.explode(F.map_entries("m")).alias("e")).select("doc_id", F.col("e.key").alias("word"), F.col("e.value").alias("n"))
 
 

@@ -13,7 +13,7 @@ from ..operators import serve as S
 from ..sources.store import keep, load
 from .catalog import add, query
 from .cleaning_queries import _URL, latent
-from .forest_queries import _KNN, _PTS, K, LEAF, SEED, TREES, asked, every, points, search_sql
+from .forest_queries import _KNN, _PTS, INDEX, K, LEAF, SEED, TREES, asked, points, search_sql
 
 REQUESTS = 2000
 
@@ -36,10 +36,10 @@ def parse_requests(spark, sf_dir):
     return S.parse_requests(r).select("id", "type", "url", "text")
 
 
-@query("WITH " + _PTS + ", " + _KNN.format(n=10) + ", meta AS (SELECT page_id AS point_id, url FROM pages) SELECT query_id, count(*) AS results, string_agg(coalesce(url, '-'), ' ' ORDER BY rank) AS urls FROM truth LEFT JOIN meta USING (point_id) WHERE rank <= 5 GROUP BY 1")
+@query("WITH " + _PTS + ", " + _KNN + ", meta AS (SELECT page_id AS point_id, url FROM pages) SELECT query_id, count(*) AS results, string_agg(coalesce(url, '-'), ' ' ORDER BY rank) AS urls FROM truth LEFT JOIN meta USING (point_id) WHERE rank <= 5 GROUP BY 1")
 def answer_json(spark, sf_dir):
     p = points(spark, sf_dir)
-    res = B.exact_knn(p, asked(p, 10), 5)
+    res = B.exact_knn(p, asked(p), 5)
     meta = load(spark, sf_dir, "pages").select(F.col("page_id").alias("point_id"), F.lit("t").alias("title"), "url", F.lit(None).cast("timestamp").alias("ts"))
     out = S.format_response(res, meta)
     back = out.select("query_id", F.from_json("response", "array<struct<title:string,similarity:double,page_url:string,timestamp:string>>").alias("x"))
@@ -116,7 +116,7 @@ def redacted(spark, sf_dir):
     return S.redact(events(spark, sf_dir), "pepper", ("ts",))
 
 
-_MINE = search_sql(n=20)
+_MINE = search_sql()
 
 
 @query(_MINE + f""", res AS ({ "SELECT query_id, (row_number() OVER (PARTITION BY query_id ORDER BY score DESC, point_id))::INT AS rank, point_id, score FROM cands JOIN scored USING (query_id, point_id) QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY score DESC, point_id) <= 10" }),
@@ -127,7 +127,7 @@ SELECT query_id % 5 AS user_id, query_id, point_id, round(score * 0.7::DOUBLE +
 def personalized(spark, sf_dir):
     p = points(spark, sf_dir)
     f = Fo.build_forest(p, TREES, LEAF, SEED)
-    res = keep(P.search(f, asked(p, 20), K, space="original", points=p)).withColumn("user_id", F.col("query_id") % 5)
+    res = keep(P.search(f, asked(p), K, space="original", points=p)).withColumn("user_id", F.col("query_id") % 5)
     hist = res.select("user_id", F.col("query_id").alias("point_id")).distinct().withColumn("age_days", (F.col("point_id") % 7).cast("double"))
     return S.personalize(res, hist, p).select("user_id", "query_id", "point_id", "score")
 
@@ -149,7 +149,7 @@ def judge(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(judge, query_id, rank, point_id, rel, reachable): five proxy judges on latent neighbours of documents."""
     a, model = latent(spark, sf_dir)
     vec = Fo.prepare(model.transform(a), "doc_id", "vec")
-    res = keep(B.exact_knn(vec, every(vec), K))
+    res = keep(B.exact_knn(vec, asked(vec), K))
     d = load(spark, sf_dir, "documents").select("doc_id", "lang", "source", F.md5("text").alias("h"))
     d = d.join(load(spark, sf_dir, "labels"), "doc_id", "left")
     q = d.select(F.col("doc_id").alias("query_id"), *[F.col(c).alias(f"q_{c}") for c in ("lang", "source", "h", "quality")])
@@ -219,7 +219,7 @@ def answered_text(spark, sf_dir):
     """User turns as text requests over latent documents: cleaning, fold-in, forest, re-rank, JSON."""
     a, model = latent(spark, sf_dir)
     vec = keep(Fo.prepare(model.transform(a), "doc_id", "vec"))
-    f = Fo.build_forest(vec, TREES, LEAF, SEED)
+    f = Fo.build_forest(vec, *INDEX, SEED)
     c = load(spark, sf_dir, "conversations").filter("role = 'user'")
     r = c.select((F.col("conv_id") * 1000 + F.col("turn")).alias("query_id"), F.to_json(F.struct(F.lit(1).alias("type"), F.col("text").alias("info"))).alias("request"))
     meta = load(spark, sf_dir, "documents").select(F.col("doc_id").alias("point_id"), F.substring("text", 1, 40).alias("title"), F.lit(None).cast("string").alias("url"), F.lit(None).cast("timestamp").alias("ts"))
@@ -231,7 +231,8 @@ def example_lists(spark, sf_dir):
     """The ten nearest documents of two fixed ones."""
     a, model = latent(spark, sf_dir)
     vec = Fo.prepare(model.transform(a), "doc_id", "vec")
-    res = B.exact_knn(vec, asked(vec, 2), K)
+    two = vec.filter(F.col("point_id") < 2).withColumnRenamed("point_id", "query_id")
+    res = B.exact_knn(vec, two, K)
     d = load(spark, sf_dir, "documents").select(F.col("doc_id").alias("point_id"), "lang", F.substring("text", 1, 40).alias("title"))
     return res.join(d, "point_id").select("query_id", "rank", "point_id", F.round("score", 4).alias("score"), "lang", "title")
 

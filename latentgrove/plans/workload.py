@@ -19,7 +19,7 @@ from ..operators import metrics as M
 from ..operators import probe as P
 from ..sources.store import keep
 from .catalog import query
-from .forest_queries import K, SEED, every, points
+from .forest_queries import K, SEED, points
 
 
 def _one(forest, pts, q, truth, k, space, weighting):
@@ -76,7 +76,7 @@ def growth_series(pts: DataFrame, fractions, max_leaf: int = 20, n_trees: int =
         began = time.perf_counter()
         f = Fo.build_forest(some, n_trees, max_leaf, SEED)
         built = time.perf_counter() - began
-        q = every(some)
+        q = asked(some)
         truth = keep(B.exact_knn(some, q, k))
         began = time.perf_counter()
         res = keep(P.search(f, q, k, space="original", points=some))
@@ -123,7 +123,7 @@ def bench_service(pts: DataFrame, grid, alphas, n_requests: int = 500, k: int =
     from ..operators.serve import zipf_requests
 
     spark = pts.sparkSession
-    q = every(pts)
+    q = asked(pts)
     truth = keep(B.exact_knn(pts, q, k))
     items = pts.select(F.col("point_id").alias("item"))
     draws = {a: [r["item"] for r in zipf_requests(items, n_requests, a).orderBy("seq").collect()] for a in alphas}
@@ -175,7 +175,7 @@ def plan_forest(target: int, leaf_caps=(20, 80)) -> list[tuple[int, int]]:
 
 def _setup(spark, sf_dir):
     pts = points(spark, sf_dir)
-    q = every(pts)
+    q = asked(pts)
     return pts, q, keep(B.exact_knn(pts, q, K))
 
 
@@ -242,7 +242,7 @@ def latent_precision_grid(spark, sf_dir):
 
     a, model = latent(spark, sf_dir)
     vec = keep(Fo.prepare(model.transform(a), "doc_id", "vec"))
-    q = every(vec)
+    q = asked(vec)
     return _rounded(sweep_space(vec, q, keep(B.exact_knn(vec, q, K)), (10, 40), (1, 4, 16)))
 
 
@@ -253,7 +253,7 @@ def latent_projected_grid(spark, sf_dir):
 
     a, model = latent(spark, sf_dir)
     vec = keep(Fo.prepare(model.transform(a), "doc_id", "vec"))
-    q = every(vec)
+    q = asked(vec)
     truth = keep(B.exact_knn(vec, q, K))
     both = [sweep_space(vec, q, truth, (20,), (8, 32), space="projected", weighting=w) for w in ("cubic", "average")]
     return _rounded(both[0].unionByName(both[1]))
