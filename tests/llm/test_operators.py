@@ -202,6 +202,28 @@ def test_topk_equals_brute_force(spark):
     assert topk.top_k(df.limit(0), queries.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("scale", [1e5, 1e8, 1e12])
+def test_topk_is_exact_on_large_components(spark, scale):
+    rng = np.random.default_rng(6)
+    vec = [(i, [float(x) for x in np.float64(rng.normal(size=7) * scale)]) for i in range(60)]
+    df = spark.createDataFrame(vec, "vec_id long, embedding array<double>")
+    ints = [[int(np.floor(1024 * x)) for x in v] for _, v in vec]
+    got = collections.defaultdict(list)
+    for r in topk.top_k(df, df.filter("vec_id % 20 = 0"), 5).orderBy("query_id", "rank").collect():
+        got[r["query_id"]].append((r["vec_id"], r["score"]))
+    for q in (0, 20, 40):
+        best = sorted((-sum(a * b for a, b in zip(ints[q], ints[i])), i) for i in range(60) if i != q)[:5]
+        assert got[q] == [(i, max(-(2**63), min(2**63 - 1, -s))) for s, i in best]
+
+
+def test_topk_collects_few_entries(spark):
+    rng = np.random.default_rng(7)
+    df = spark.createDataFrame([(i, [float(x) for x in rng.normal(size=32)]) for i in range(3000)], "vec_id long, embedding array<float>").repartition(3)
+    counts = {}
+    assert topk.top_k(df, df.filter("vec_id % 100 = 0"), 10, counts=counts).count() == 300
+    assert counts["all"] == 30 * 6000 and counts["collected"] < 0.1 * counts["all"] and counts["looked_up"] < 0.1 * counts["all"], counts
+
+
 # ---- BPE
 
 
