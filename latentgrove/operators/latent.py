@@ -37,16 +37,37 @@ def _chunks(batches):
         yield batch.column(0), ends, np.asarray(idx.flatten()), np.asarray(val.flatten())
 
 
+#: Doubles in one temporary, about 64 MB; doubles of a slice of columns that a task sums up.
+CELLS = 1 << 23
+#: Blobs that one task adds up; more are added in a tree.
+FAN_IN = 32
+
+
 def _product(ends, idx, val, rows: np.ndarray) -> np.ndarray:
-    """Packed rows times a matrix given by feature."""
-    if not len(idx):
-        return np.zeros((len(ends) - 1, rows.shape[1]))
+    """Packed rows times a matrix given by feature, by segment sums over runs of non-zeros of bounded size."""
     out = np.zeros((len(ends) - 1, rows.shape[1]))
-    at = np.repeat(np.arange(len(ends) - 1), np.diff(ends))
-    np.add.at(out, at, rows[idx] * val[:, None])
+    step = max(1, CELLS // max(1, rows.shape[1]))
+    for lo in range(0, len(idx), step):
+        hi = min(len(idx), lo + step)
+        first, last = np.searchsorted(ends, lo, "right") - 1, np.searchsorted(ends, hi, "left")
+        edge = np.clip(ends[first : last + 1], lo, hi) - lo
+        full = np.flatnonzero(np.diff(edge))
+        out[first + full] += np.add.reduceat(rows[idx[lo:hi]] * val[lo:hi, None], edge[full], axis=0)
     return out
 
 
+def _scatter(total: np.ndarray, ends, idx, val, z: np.ndarray) -> None:
+    """Add the transposed packed rows times z to ``total``, by feature."""
+    step = max(1, CELLS // max(1, z.shape[1]))
+    at = np.repeat(np.arange(len(ends) - 1), np.diff(ends))
+    for lo in range(0, len(idx), step):
+        own = slice(lo, min(len(idx), lo + step))
+        order = np.argsort(idx[own], kind="stable")
+        feature = idx[own][order]
+        start = np.flatnonzero(np.r_[True, feature[1:] != feature[:-1]])
+        total[feature[start]] += np.add.reduceat(z[at[own][order]] * val[own][order][:, None], start, axis=0)
+
+
 def times(a: DataFrame, x: np.ndarray) -> DataFrame:
     """(doc_id, b array<double>): A X, with X broadcast."""
     shared = a.sparkSession.sparkContext.broadcast(np.ascontiguousarray(x))
@@ -59,38 +80,51 @@ def times(a: DataFrame, x: np.ndarray) -> DataFrame:
     return a.select("doc_id", "idx", "val").mapInArrow(run, "doc_id long, b array<double>")
 
 
-def t_times(a: DataFrame, n: int, width: int, right, rows_per_block: int = 4096) -> np.ndarray:
-    """A^T Z where Z = A X row by row; ``right`` maps a chunk to its Z. Partial sums per task, in row blocks."""
+def gram_times(a: DataFrame, x: np.ndarray, rows_per_block: int = 4096) -> np.ndarray:
+    """A^T A X, a slice of columns at a time: a task holds one slice of X and of the sum, whatever the width."""
+    n, width = x.shape
+    per = max(1, CELLS // max(1, n))
+    return np.concatenate([_gram_times(a, np.ascontiguousarray(x[:, lo : lo + per]), rows_per_block) for lo in range(0, width, per)], axis=1)
+
+
+def _gram_times(a: DataFrame, x: np.ndarray, rows_per_block: int) -> np.ndarray:
+    n, width = x.shape
     blocks = -(-n // rows_per_block)
+    shared = a.sparkSession.sparkContext.broadcast(x)
 
     def run(batches):
         total = np.zeros((blocks * rows_per_block, width))
         for _, ends, idx, val in _chunks(batches):
-            z = right(ends, idx, val)
-            at = np.repeat(np.arange(len(ends) - 1), np.diff(ends))
-            np.add.at(total, idx, z[at] * val[:, None])
+            _scatter(total, ends, idx, val, _product(ends, idx, val, shared.value))
         cut = total.reshape(blocks, -1)
-        used = [b for b in range(blocks) if cut[b].any()]
-        yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array([cut[b].tobytes() for b in used], pa.binary())], ["block", "blob"])
+        for b in range(blocks):
+            if cut[b].any():
+                yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), pa.array([cut[b].tobytes()], pa.binary())], ["block", "blob"])
+
+    packed = a.select("doc_id", "idx", "val")
+    out = _sum_sparse(packed.mapInArrow(run, "block int, blob binary"), packed.rdd.getNumPartitions(), blocks, rows_per_block, width)[:n]
+    shared.unpersist()
+    return out
 
-    parts = a.select("doc_id", "idx", "val").mapInArrow(run, "block int, blob binary")
-    return _sum_sparse(parts, blocks, rows_per_block, width)[:n]
 
+def _sum_sparse(parts: DataFrame, tasks: int, blocks: int, rows: int, width: int) -> np.ndarray:
+    """The sum of the blobs of each block: a tree of fixed fan-in over the tasks that made them."""
 
-def _sum_sparse(parts: DataFrame, blocks: int, rows: int, width: int) -> np.ndarray:
     def add(key, table):
-        m = None
+        m = np.zeros(rows * width)
         for blob in table.column("blob"):
-            x = np.frombuffer(blob.as_buffer(), np.float64)
-            m = x.copy() if m is None else m + x
-        return pa.table({"block": pa.array([key[0].as_py()], pa.int32()), "blob": pa.array([m.tobytes()], pa.binary())})
-
-    salted = parts.withColumn("salt", F.pmod(F.spark_partition_id(), F.lit(16)))
-    one = salted.groupBy("block", "salt").applyInArrow(add, "block int, blob binary")
-    two = one.groupBy("block").applyInArrow(add, "block int, blob binary")
+            m += np.frombuffer(blob.as_buffer(), np.float64)
+        return pa.table({"block": pa.array([key[0].as_py()], pa.int32()), "task": pa.array([key[1].as_py()], pa.int32()), "blob": pa.array([m.tobytes()], pa.binary())})
+
+    level = parts.withColumn("task", F.spark_partition_id())
+    while True:
+        level = level.withColumn("task", F.expr(f"cast(task div {FAN_IN} as int)")).groupBy("block", "task").applyInArrow(add, "block int, task int, blob binary")
+        tasks = -(-tasks // FAN_IN)
+        if tasks <= 1:
+            break
     out = np.zeros((blocks, rows * width))
-    for r in two.toLocalIterator():
-        out[r[0]] = np.frombuffer(r[1], np.float64)
+    for r in level.toLocalIterator():
+        out[r["block"]] = np.frombuffer(r["blob"], np.float64)
     return out.reshape(-1, width)
 
 
@@ -104,7 +138,8 @@ def gram_chunked(rows: DataFrame, width: int, column: str = "b") -> np.ndarray:
             total += m.T @ m
         yield pa.RecordBatch.from_arrays([pa.array([0], pa.int32()), pa.array([total.tobytes()], pa.binary())], ["block", "blob"])
 
-    return _sum_sparse(rows.select(column).mapInArrow(run, "block int, blob binary"), 1, width, width)
+    some = rows.select(column)
+    return _sum_sparse(some.mapInArrow(run, "block int, blob binary"), some.rdd.getNumPartitions(), 1, width, width)
 
 
 def gram_long(a: DataFrame) -> DataFrame:
@@ -142,18 +177,15 @@ def thin(a: DataFrame, n: int, rank: int, oversample: int = 10, power_iters: int
     start = omega(seed, np.arange(n), width)
     if mode == "sketch":
         return start / np.sqrt(width)
-    shared = a.sparkSession.sparkContext.broadcast
     if mode == "colspace":
         z = gram_chunked(times(a, start), width)
         q = np.linalg.inv(np.linalg.cholesky(z + 1e-12 * np.trace(z) * np.eye(width))).T  # A Omega q is orthonormal
-        own = shared(start @ q)
-        b = t_times(a, n, width, lambda ends, idx, val: _product(ends, idx, val, own.value))  # (Q^T A)^T
+        b = gram_times(a, start @ q)  # (Q^T A)^T
         u, s, _ = np.linalg.svd(b, full_matrices=False)
         return u
     q = start
     for step in range(power_iters + 1):
-        own = shared(q)
-        y = t_times(a, n, q.shape[1], lambda ends, idx, val, own=own: _product(ends, idx, val, own.value))
+        y = gram_times(a, q)
         q = orthonormalize(y, tol if step == power_iters else 0.0)
     return q
 
@@ -181,9 +213,12 @@ def _solve(c: np.ndarray, rank: int, tol: float) -> tuple[np.ndarray, np.ndarray
     return s[good], v
 
 
-def fit_latent(a: DataFrame, n: int, rank: int, oversample: int = 10, power_iters: int = 1, seed: int = 1, mode: str = "rowspace", tol: float = 1e-9, vocab: DataFrame | None = None, n_docs: int = 0) -> LatentModel:
-    """Thin, square the thin matrix, solve it on the driver. Largest entry of each direction is positive."""
-    q = thin(a, n, rank, oversample, power_iters, seed, mode)
+def fit_latent(a: DataFrame, n: int, rank: int, oversample: int = 10, power_iters: int = 1, seed: int = 1, mode: str = "rowspace", tol: float = 1e-9, vocab: DataFrame | None = None, n_docs: int = 0, thin_tol: float = 0.0) -> LatentModel:
+    """Thin, square the thin matrix, solve it on the driver. Largest entry of each direction is positive.
+
+    ``thin_tol``: directions of the basis shorter than it, against the longest, are left out (rank by tolerance).
+    """
+    q = thin(a, n, rank, oversample, power_iters, seed, mode, thin_tol)
     s, v = _solve(gram_chunked(times(a, q), q.shape[1]), rank, tol)
     terms = q @ v
     sign = np.sign(terms[np.abs(terms).argmax(0), np.arange(terms.shape[1])])

@@ -208,17 +208,26 @@ def latent_colspace(spark, sf_dir):
     return _table(spark, "sigma", latent(spark, sf_dir, mode="colspace")[1].sigma)
 
 
+def _against_first(vectors: DataFrame, rows: DataFrame) -> DataFrame:
+    """(doc_id, dim, length, cosine): cosine with the vector of the smallest document id; no turn of the latent space changes it."""
+    first = rows.orderBy("doc_id").limit(1).select(F.col("vec").alias("first"))
+    dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda a, b: a.cast("double") * b.cast("double")), F.lit(0.0), lambda s, t: s + t)
+    out = vectors.join(F.broadcast(first))
+    return out.select("doc_id", F.size("vec").alias("dim"), F.round(F.sqrt(dot("vec", "vec")), 4).alias("length"), F.round(dot("vec", "first"), 3).alias("cosine"))
+
+
 @query()
 def latent_vectors(spark, sf_dir):
     a, model = latent(spark, sf_dir)
-    return model.transform(a).select("doc_id", F.size("vec").alias("dim"), F.round(F.sqrt(F.aggregate("vec", F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double"))), 4).alias("length"))
+    vec = model.transform(a)
+    return _against_first(vec, vec)
 
 
 @query()
 def latent_fold_in(spark, sf_dir):
-    _, model = latent(spark, sf_dir)
+    a, model = latent(spark, sf_dir)
     b = load(spark, sf_dir, "benchmark").withColumnRenamed("item_id", "doc_id")
-    return L.fold_in(model, b).select("doc_id", F.size("vec").alias("dim"))
+    return _against_first(L.fold_in(model, b), model.transform(a))
 
 
 @query()

@@ -24,7 +24,7 @@ def test_products(packed):
     x = np.random.default_rng(2).normal(size=(30, 4))
     got = {r["doc_id"]: r["b"] for r in L.times(a, x).collect()}
     assert all(np.allclose(got[i], dense[i] @ x) for i in got)
-    back = L.t_times(a, 30, 4, lambda ends, idx, val: L._product(ends, idx, val, x), rows_per_block=7)
+    back = L.gram_times(a, x, rows_per_block=7)
     assert np.allclose(back, dense.T @ dense @ x)
     assert np.allclose(L.gram_chunked(L.times(a, x), 4), x.T @ dense.T @ dense @ x)
 
@@ -92,3 +92,35 @@ def test_empty_corpus(spark):
     tc = C.term_counts(d)
     assert tc.count() == 0 and C.build_vocab(tc, 3).count() == 0
     assert C.empty_docs(d, tc).count() == 3
+
+
+def test_products_in_small_slices(monkeypatch):
+    rng = np.random.default_rng(9)
+    ends = np.r_[0, np.cumsum(rng.integers(0, 9, 40))]
+    idx, val, x = rng.integers(0, 30, ends[-1]), rng.normal(size=ends[-1]), rng.normal(size=(30, 6))
+    dense = np.zeros((40, 30))
+    np.add.at(dense, (np.repeat(np.arange(40), np.diff(ends)), idx), val)
+    for cells in (1, 6, 50, 1 << 20):
+        monkeypatch.setattr(L, "CELLS", cells)
+        z = L._product(ends, idx, val, x)
+        assert np.allclose(z, dense @ x)
+        total = np.zeros((30, 6))
+        L._scatter(total, ends, idx, val, z)
+        assert np.allclose(total, dense.T @ z)
+
+
+def test_gram_in_slices_and_a_tree_of_sums(spark, monkeypatch):
+    rng = np.random.default_rng(10)
+    dense = rng.normal(size=(60, 12)) * (rng.random((60, 12)) < 0.4)
+    rows = [(i, [int(j) for j in np.flatnonzero(r)], [float(v) for v in r[r != 0]]) for i, r in enumerate(dense)]
+    a = spark.createDataFrame(rows, "doc_id long, idx array<int>, val array<double>").repartition(9)
+    x = rng.normal(size=(12, 5))
+    monkeypatch.setattr(L, "CELLS", 24)
+    monkeypatch.setattr(L, "FAN_IN", 2)
+    assert np.allclose(L.gram_times(a, x, rows_per_block=5), dense.T @ dense @ x)
+    model = L.fit_latent(a, 12, 4, 8, power_iters=2)
+    got = np.array([r["vec"] for r in model.transform(a).orderBy("doc_id").collect()])
+    v = np.linalg.svd(dense, full_matrices=False)[2][:4].T
+    want = dense @ v / np.maximum(np.linalg.norm(dense @ v, axis=1, keepdims=True), 1e-300)
+    assert np.allclose(got @ got.T, want @ want.T, atol=1e-4)
+    assert L.fit_latent(a, 12, 12, 0, thin_tol=0.5).sigma.shape[0] < 12
