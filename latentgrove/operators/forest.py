@@ -2,8 +2,9 @@
 
 Points carry fixed-point coordinates, so with sign axes every sum is an exact
 integer and a tree does not depend on partitions, order or batch size. The build
-has two phases. While a node is larger than ``local_below`` points, levels are
-global: points stay where they are, and only node statistics are shuffled. Then
+has two phases, for every split alike. While a node is larger than ``local_below``
+points, levels are global: points stay where they are, and only node statistics
+(for medians, counts of value ranges) are shuffled. Then
 each remaining node is one group, whose subtree is finished by matrix products
 in one Arrow call with the same node ids and axes; trees go in batches, which
 bounds the copies of vectors in flight.
@@ -28,8 +29,11 @@ from ..functions.vectors import fix, usable
 from ..sources.store import keep
 from .seeds import axis, pool_key, seed_table
 
-#: A group of at most so many points is finished in one task.
-LOCAL_BELOW = 200_000
+#: A group of points of at most so many bytes of coordinates is finished in one task.
+LOCAL_BYTES = 1 << 27
+#: Ranges that a node's values are counted in at once to find their median.
+RANGES = 256
+_LAST = 2**63 - 1
 MAX_DEPTH = 48
 _ROWS = "tree_id int, node_id long, depth int, n long, split_fx long, is_leaf boolean, oversize boolean, point_id long, proj_fx long"
 
@@ -102,13 +106,17 @@ class Rules:
             return int(proj[order[(len(proj) - 1) // 2]]), left
         at = int(proj.sum()) // len(proj)
         if self.split == "jitter":
-            u = axis(seed ^ 0x5EED, node, 1, "gauss")[0] * np.random.Generator(np.random.Philox(key=[seed & (2**64 - 1), node])).random()
-            at = int(np.clip(at + int(self.jitter * u * (int(proj.max()) - int(proj.min())) / 2), proj.min(), proj.max() - 1))
+            at = self.jittered(at, int(proj.min()), int(proj.max()), seed, node)
         return at, proj <= at
 
+    def jittered(self, mean: int, low: int, high: int, seed: int, node: int) -> int:
+        """The mean moved by a seeded share of half the spread, short of either end."""
+        u = axis(seed ^ 0x5EED, node, 1, "gauss")[0] * np.random.Generator(np.random.Philox(key=[seed & (2**64 - 1), node])).random()
+        return min(max(mean + int(self.jitter * u * (high - low) / 2), low), high - 1)
+
 
 def _subtree(rules: Rules, seed: int, root: int, ids: np.ndarray, v: np.ndarray, parent: np.ndarray | None, max_leaf: int, max_depth: int):
-    """Nodes and members below ``root``: (nodes, members) as lists of tuples."""
+    """Nodes and members below ``root``: nodes as a list of tuples, members as arrays of leaf, point and projection."""
     nodes, members = [], []
     stack = [(root, np.arange(len(ids)), parent)]
     while stack:
@@ -119,12 +127,12 @@ def _subtree(rules: Rules, seed: int, root: int, ids: np.ndarray, v: np.ndarray,
         if n <= max_leaf or flat or depth >= max_depth:
             own = proj if up is None else up
             nodes.append((node, depth, n, None, True, n > max_leaf))
-            members += [(node, int(i), int(p)) for i, p in zip(ids[at], own, strict=True)]
+            members.append((np.full(n, node, np.int64), ids[at], own))
             continue
         split, left = rules.cut(proj, ids[at], seed, node)
         nodes.append((node, depth, n, split, False, False))
         stack += [(2 * node, at[left], proj[left]), (2 * node + 1, at[~left], proj[~left])]
-    return nodes, members
+    return nodes, [np.concatenate(c) for c in zip(*members, strict=True)] if members else [np.zeros(0, np.int64)] * 3
 
 
 def _matrix(column) -> np.ndarray:
@@ -140,28 +148,29 @@ def _finish(rules: Rules, max_leaf: int, max_depth: int):
         order = np.argsort(ids, kind="stable")
         up = None if root == 1 else group.column("proj").to_numpy()[order]
         nodes, members = _subtree(rules, seed, root, ids[order], _matrix(group.column("v"))[order], up, max_leaf, max_depth)
-        a, b = len(nodes), len(members)
+        leaf, point, proj = members
+        b = len(leaf)
         cols = list(zip(*nodes, strict=True)) or [[]] * 6
-        mem = list(zip(*members, strict=True)) or [[]] * 3
-        none = [None]
+        join = lambda own, kind, rest=None: pa.concat_arrays([pa.array(own, kind), pa.nulls(b, kind) if rest is None else pa.array(rest, kind)])
+        none = [None] * len(nodes)
         return pa.table(
             {
-                "tree_id": pa.array([tree] * (a + b), pa.int32()),
-                "node_id": pa.array([*cols[0], *mem[0]], pa.int64()),
-                "depth": pa.array([*cols[1], *none * b], pa.int32()),
-                "n": pa.array([*cols[2], *none * b], pa.int64()),
-                "split_fx": pa.array([*cols[3], *none * b], pa.int64()),
-                "is_leaf": pa.array([*cols[4], *none * b], pa.bool_()),
-                "oversize": pa.array([*cols[5], *none * b], pa.bool_()),
-                "point_id": pa.array([*none * a, *mem[1]], pa.int64()),
-                "proj_fx": pa.array([*none * a, *mem[2]], pa.int64()),
+                "tree_id": pa.array(np.full(len(nodes) + b, tree), pa.int32()),
+                "node_id": join(cols[0], pa.int64(), leaf),
+                "depth": join(cols[1], pa.int32()),
+                "n": join(cols[2], pa.int64()),
+                "split_fx": join(cols[3], pa.int64()),
+                "is_leaf": join(cols[4], pa.bool_()),
+                "oversize": join(cols[5], pa.bool_()),
+                "point_id": join(none, pa.int64(), point),
+                "proj_fx": join(none, pa.int64(), proj),
             }
         )
 
     return run
 
 
-def _project_all(rules: Rules, seeds: list[tuple[int, int]], live: dict[tuple[int, int], object]):
+def _project_all(rules: Rules, seeds: list[tuple[int, int]], live: set[tuple[int, int]]):
     """Adds to each row the projections on the axes of its live nodes (null elsewhere)."""
 
     def run(batches):
@@ -180,50 +189,100 @@ def _project_all(rules: Rules, seeds: list[tuple[int, int]], live: dict[tuple[in
     return run
 
 
+def _descend(seeds: list[tuple[int, int]], splits):
+    """Rows (point_id, v, nodes, up) one level further; ``splits``: broadcast (tree place, node) to (split, last point that goes left at it)."""
+
+    def run(batches):
+        for batch in batches:
+            ids, nodes = batch.column(0).to_numpy(), _matrix(batch.column(2)).astype(np.int64)
+            up, proj = batch.column(3).flatten(), batch.column(4).flatten()
+            none = np.asarray(up.is_null()).reshape(nodes.shape)
+            up, proj = (np.asarray(x.fill_null(0)).reshape(nodes.shape).copy() for x in (up, proj))
+            out = nodes.copy()
+            for j in range(len(seeds)):
+                for node in np.unique(nodes[:, j]):
+                    if cut := splits.value.get((j, int(node))):
+                        at = np.flatnonzero(nodes[:, j] == node)
+                        p = proj[at, j]
+                        out[at, j] = 2 * node + ((p > cut[0]) | (p == cut[0]) & (ids[at] > cut[1]))
+                        up[at, j], none[at, j] = p, False
+            off = pa.array(np.arange(len(ids) + 1) * len(seeds), pa.int32())
+            lists = [pa.ListArray.from_arrays(off, x) for x in (pa.array(out.ravel()), pa.array(up.ravel(), mask=none.ravel()))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *lists], ["point_id", "v", "nodes", "up"])
+
+    return run
+
+
+def _ranked(each: DataFrame, column: str, wanted: dict[tuple[int, int], tuple[int, int, int]]) -> dict[tuple[int, int], tuple[int, int]]:
+    """For each (j, node) with (lowest, highest, place from 1): the value of ``column`` at that place, and the place among its equals.
+
+    Values are counted in RANGES ranges a node, and the range that holds the place is counted again, until it is one value.
+    """
+    spark, found = each.sparkSession, {}
+    while wanted:
+        width = {k: -(-(hi - lo + 1) // RANGES) for k, (lo, hi, _) in wanted.items()}
+        rows = spark.createDataFrame([(*k, lo, hi, width[k]) for k, (lo, hi, _) in wanted.items()], "j int, node long, lo long, hi long, width long")
+        met = each.join(F.broadcast(rows), ["j", "node"]).filter(F.col(column).between(F.col("lo"), F.col("hi")))
+        counts: dict[tuple[int, int], dict[int, int]] = {}
+        for r in met.groupBy("j", "node", F.expr(f"({column} - lo) div width").alias("range")).count().collect():  # RANGES rows a live node at most
+            counts.setdefault((r["j"], r["node"]), {})[r["range"]] = r["count"]
+        rest = {}
+        for k, (lo, _, place) in wanted.items():
+            for at in sorted(counts[k]):
+                if place <= counts[k][at]:
+                    break
+                place -= counts[k][at]
+            if width[k] == 1:
+                found[k] = (lo + at, place)
+            else:
+                rest[k] = (lo + at * width[k], lo + (at + 1) * width[k] - 1, place)
+        wanted = rest
+    return found
+
+
 def _global_levels(points: DataFrame, seeds: list[tuple[int, int]], rules: Rules, max_leaf: int, max_depth: int, local_below: int):
     """Cut the largest nodes level by level: (state, node rows). State: point_id, v, nodes array, up array."""
     spark = points.sparkSession
     t = len(seeds)
     state = points.select("point_id", "v", F.array_repeat(F.lit(1).cast("long"), t).alias("nodes"), F.array_repeat(F.lit(None).cast("long"), t).alias("up"))
     n = points.count()
-    live = {(tree, 1): n for tree, _ in seeds} if n > max(local_below, max_leaf) else {}
+    live = {(j, 1): n for j in range(t)} if n > max(local_below, max_leaf) else {}
     rows = []
     while live:
-        state = state.mapInArrow(_project_all(rules, seeds, live), "point_id long, v array<long>, nodes array<long>, up array<long>, proj array<long>")
-        each = state.select(F.posexplode(F.arrays_zip("nodes", "proj")).alias("j", "x")).filter(F.col("x.proj").isNotNull())
-        s = F.sum(F.col("x.proj").cast("decimal(38,0)"))
-        stats = each.groupBy("j", F.col("x.nodes").alias("node")).agg(F.count("*").alias("n"), s.alias("s"), F.min("x.proj").alias("lo"), F.max("x.proj").alias("hi")).collect()  # a row per live node, each of more than local_below points
+        known = {(seeds[j][0], node) for j, node in live}
+        state = state.mapInArrow(_project_all(rules, seeds, known), "point_id long, v array<long>, nodes array<long>, up array<long>, proj array<long>")
+        each = state.select("point_id", F.posexplode(F.arrays_zip("nodes", "proj")).alias("j", "x")).filter(F.col("x.proj").isNotNull()).select("point_id", "j", F.col("x.nodes").alias("node"), F.col("x.proj").alias("proj"))
+        s = F.sum(F.col("proj").cast("decimal(38,0)"))
+        stats = each.groupBy("j", "node").agg(F.count("*").alias("n"), s.alias("s"), F.min("proj").alias("lo"), F.max("proj").alias("hi"), F.min("point_id").alias("first"), F.max("point_id").alias("last")).collect()  # a row per live node, each of more than local_below points
+        # nodes that cannot be cut are finished as oversize leaves by the second phase
+        stats = {(r["j"], r["node"]): r for r in stats if (r["lo"] < r["hi"] or rules.split == "median") and r["node"].bit_length() - 1 < max_depth}
         splits = {}
-        for r in stats:
-            depth = r["node"].bit_length() - 1
-            if r["lo"] == r["hi"] or depth >= max_depth:  # cannot be cut: finished as an oversize leaf by the second phase
-                continue
-            splits[(r["j"], r["node"])] = int(r["s"]) // r["n"]
-            rows.append((seeds[r["j"]][0], r["node"], depth, r["n"], splits[(r["j"], r["node"])], False, False))
-        # the splits of this level as one map per tree, a literal of as many entries as there are live nodes
-        maps = F.map_from_entries(F.array(*[F.struct(F.concat_ws(":", F.lit(str(j)), F.lit(str(node))).alias("k"), F.lit(at).cast("long").alias("v")) for (j, node), at in splits.items()])) if splits else F.create_map().cast("map<string,bigint>")
-        cut = F.transform(F.arrays_zip("nodes", "proj", "up"), lambda x, j: F.struct(x["nodes"].alias("node"), x["proj"].alias("proj"), x["up"].alias("up"), F.try_element_at(maps, F.concat_ws(":", j.cast("string"), x["nodes"].cast("string"))).alias("at")))
-        state = state.withColumn("c", cut).select(
-            "point_id",
-            "v",
-            F.transform("c", lambda x: F.when(x["at"].isNull(), x["node"]).otherwise(x["node"] * 2 + (x["proj"] > x["at"]).cast("long"))).alias("nodes"),
-            F.transform("c", lambda x: F.when(x["at"].isNull(), x["up"]).otherwise(x["proj"])).alias("up"),
-        )
-        state = keep(state)
+        if rules.split == "median":
+            half = _ranked(each, "proj", {k: (r["lo"], r["hi"], (r["n"] + 1) // 2) for k, r in stats.items()})
+            equal = spark.createDataFrame([(*k, at) for k, (at, _) in half.items()], "j int, node long, at long")
+            ties = each.join(F.broadcast(equal), ["j", "node"]).filter(F.col("proj") == F.col("at"))
+            last = _ranked(ties, "point_id", {k: (stats[k]["first"], stats[k]["last"], place) for k, (_, place) in half.items()})
+            splits = {k: (at, last[k][0]) for k, (at, _) in half.items()}
+        else:
+            for (j, node), r in stats.items():
+                at = int(r["s"]) // r["n"]
+                splits[(j, node)] = (rules.jittered(at, r["lo"], r["hi"], seeds[j][1], node) if rules.split == "jitter" else at, _LAST)
+        rows += [(seeds[j][0], node, node.bit_length() - 1, stats[(j, node)]["n"], at, False, False) for (j, node), (at, _) in splits.items()]
+        state = keep(state.mapInArrow(_descend(seeds, spark.sparkContext.broadcast(splits)), "point_id long, v array<long>, nodes array<long>, up array<long>"))
         sizes = state.select(F.posexplode("nodes").alias("j", "node")).groupBy("j", "node").count().filter(F.col("count") > max(local_below, max_leaf)).collect()
-        live = {(seeds[r["j"]][0], r["node"]): r["count"] for r in sizes if (r["j"], r["node"] // 2) in splits}
+        live = {(r["j"], r["node"]): r["count"] for r in sizes if (r["j"], r["node"] // 2) in splits}
     return state, rows
 
 
-def build_forest(points: DataFrame, n_trees: int = 16, max_leaf: int = 20, seed: int = 1, kind: str = "sign", split: str = "mean", axis_source: str = "seed", axis_scope: str = "node", pool_size: int = 64, max_depth: int = MAX_DEPTH, local_below: int = LOCAL_BELOW, tree_batch: int = 16) -> Forest:
+def build_forest(points: DataFrame, n_trees: int = 16, max_leaf: int = 20, seed: int = 1, kind: str = "sign", split: str = "mean", axis_source: str = "seed", axis_scope: str = "node", pool_size: int = 64, max_depth: int = MAX_DEPTH, local_below: int | None = None, tree_batch: int = 16) -> Forest:
     """Trees, nodes and leaf members of (point_id, v). An empty point table gives empty nodes and members."""
     spark = points.sparkSession
     trees = seed_table(spark, seed, n_trees)
     head = points.select(F.size("v").alias("d")).first()
     dim = head[0] if head else 1
     rules = Rules(dim, kind, split, axis_source, axis_scope, pool_size)
-    if split != "mean":
-        local_below = max(local_below, points.count())  # other splits need a node's points together
+    if local_below is None:
+        local_below = max(max_leaf, LOCAL_BYTES // (8 * dim))
     every = [(r["tree_id"], r["seed"]) for r in trees.orderBy("tree_id").collect()]
     built = None
     for at in range(0, n_trees, tree_batch):

@@ -17,6 +17,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions.vectors import cosine, distance2, top_k_per
 from .forest import Forest, _matrix, rules_of, sign_projection
@@ -76,21 +77,37 @@ def _route_broadcast(forest: Forest, queries: DataFrame, most: int) -> DataFrame
     return queries.select("query_id", "v").mapInArrow(run, "query_id long, tree_id int, leaf_id long, proj_fx long")
 
 
+def _projected(df: DataFrame, rules) -> DataFrame:
+    """Rows with seed, node and v, and their projection as ``proj``: for axes that are no expression."""
+
+    def run(batches):
+        for batch in batches:
+            name = batch.schema.names.index
+            seed, node, v = batch.column(name("seed")).to_numpy(), batch.column(name("node")).to_numpy(), _matrix(batch.column(name("v")))
+            proj = np.zeros(len(seed), np.int64)
+            for s, n in {*zip(seed.tolist(), node.tolist(), strict=True)}:
+                at = np.flatnonzero((seed == s) & (node == n))
+                proj[at] = rules.project(v[at], s, n)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(proj)], [*batch.schema.names, "proj"])
+
+    return df.mapInArrow(run, T.StructType([*df.schema.fields, T.StructField("proj", T.LongType())]))
+
+
 def route_by_levels(forest: Forest, queries: DataFrame) -> DataFrame:
-    """Routing by one join per level, for node tables of any size; sign axes, projections as expressions."""
-    if forest.kind != "sign" or forest.axis_source != "seed":
-        raise ValueError("routing by joins is for sign axes from seeds")
+    """Routing by one join per level, for node tables of any size and every axis law."""
     deepest = forest.nodes.agg(F.max("depth")).first()[0] or 0
-    key = F.col("node") if forest.axis_scope == "node" else F.floor(F.log2("node")).cast("long")
+    key = F.col("node") if forest.axis_scope == "node" else (F.length(F.bin("node")) - 1).cast("long")
+    plain = forest.kind == "sign" and forest.axis_source == "seed"
+    rules = rules_of(forest)
+    project = lambda df: df.withColumn("proj", sign_projection(F.col("seed"), key, F.col("v"), forest.dim)) if plain else _projected(df, rules)
     state = queries.select("query_id", "v").crossJoin(F.broadcast(forest.trees)).withColumns({"node": F.lit(1).cast("long"), "up": F.lit(None).cast("long")})
     nodes = forest.nodes.select("tree_id", F.col("node_id").alias("node"), "split_fx", "is_leaf")
     for _ in range(deepest):
-        s = state.join(nodes, ["tree_id", "node"])
-        proj = F.when(~F.col("is_leaf"), sign_projection(F.col("seed"), key, F.col("v"), forest.dim))
-        s = s.withColumn("proj", proj)
-        state = s.select("query_id", "v", "tree_id", "seed", F.when(F.col("is_leaf"), F.col("node")).otherwise(F.col("node") * 2 + (F.col("proj") > F.col("split_fx")).cast("long")).alias("node"), F.coalesce("proj", "up").alias("up"))
-    own = sign_projection(F.col("seed"), key, F.col("v"), forest.dim)
-    return state.select("query_id", "tree_id", F.col("node").alias("leaf_id"), F.coalesce("up", own).alias("proj_fx"))
+        # a query that is in its leaf stays there
+        s = project(state.join(nodes, ["tree_id", "node"]))
+        go = ~F.col("is_leaf")
+        state = s.select("query_id", "v", "tree_id", "seed", F.when(go, F.col("node") * 2 + (F.col("proj") > F.col("split_fx")).cast("long")).otherwise(F.col("node")).alias("node"), F.when(go, F.col("proj")).otherwise(F.col("up")).alias("up"))
+    return project(state).select("query_id", "tree_id", F.col("node").alias("leaf_id"), F.coalesce("up", "proj").alias("proj_fx"))
 
 
 def projected_gaps(forest: Forest, routed: DataFrame, exclude_self: bool = True) -> DataFrame:

@@ -12,6 +12,7 @@ from latentgrove.operators import metrics as M
 from latentgrove.operators import probe as P
 from latentgrove.operators import seeds
 from latentgrove.operators import serve as S
+from latentgrove.plans import forest_queries as FQ
 from latentgrove.sources.store import load_forest, save_forest
 
 
@@ -208,3 +209,19 @@ def test_searches_ask_every_twentieth_row(spark, data):
 
     ids = {r["vec_id"] for r in spark.read.parquet(f"{data}/embeddings.parquet").filter("vec_id % 20 = 0").collect()}
     assert max(ids) > 50 and {r["query_id"] for r in QUERIES["lsh_contrast"](spark, data).select("query_id").distinct().collect()} == ids
+
+
+@pytest.mark.parametrize("more", [{"split": "jitter"}, {"split": "median"}, {"kind": "gauss"}, {"kind": "sparse"}, {"axis_source": "pool", "pool_size": 8}, {"axis_scope": "level"}, {"kind": "coordinate", "split": "median"}])
+def test_phases_and_routings_agree(spark, data, more):
+    """A forest is the same wherever the global phase ends, and both ways of routing find the same leaves."""
+    pts = FQ.points(spark, data)
+    rows = lambda df: sorted(map(repr, df.collect()))
+    whole, parts = (Fo.build_forest(pts, 2, 10, 1, local_below=b, **more) for b in (10_000, 40))
+    assert rows(whole.nodes) == rows(parts.nodes) and rows(whole.members) == rows(parts.members)
+    q = FQ.asked(pts)
+    assert rows(P.route(whole, q)) == rows(P.route_by_levels(whole, q))
+
+
+def test_the_registered_index_finds_nine_tenths(spark):
+    found = FQ.neighbours_found(spark, "/root/testdata/sf0.01").agg({"precision": "avg"}).first()[0]
+    assert found >= 0.9
