@@ -11,13 +11,10 @@ Null and empty texts go in the first stage. An empty table stays empty.
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from latentgrove.llm import bpe, dart_minhash, decontam, quality, secrets
+from latentgrove.llm import bpe, dart_minhash, decontam, quality, secrets, store
 from latentgrove.llm.queries import table, tokenizer
 
 
@@ -55,11 +52,9 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every stage over ``documents``; stages are handed on as Parquet in the shared checkpoint folder."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="pipeline-")
+    """Every stage over ``documents``; stages are handed on as Parquet in the shared folder, where only the last one stays."""
     docs = table(spark, sf_dir, "documents")
-    for name, stage in STAGES:
-        path = f"{base}/pipeline-{uuid.uuid4().hex}/{name}"
-        stage(spark, docs, sf_dir).write.parquet(path)
-        docs = spark.read.parquet(path)
+    for _, stage in STAGES:
+        before, docs = docs, store.table(stage(spark, docs, sf_dir))
+        store.discard(before)
     return docs
