@@ -79,7 +79,7 @@ def derive(resp: DataFrame) -> DataFrame:
 
 def record(kind: str, id_: Column, uri: Column, date: Column, content_type: str, block: Column, block_digest: Column, refers_to: Column | None = None, payload_digest: Column | None = None) -> Column:
     """A record without its closing line breaks, which the writer adds."""
-    fields = [("WARC-Type", F.lit(kind)), ("WARC-Record-ID", id_), ("WARC-Target-URI", uri), ("WARC-Date", date)]
+    fields = [("WARC-Type", F.lit(kind)), ("WARC-Record-ID", id_), ("WARC-Target-URI", F.replace(F.replace(uri, F.lit("\r"), F.lit("%0D")), F.lit("\n"), F.lit("%0A"))), ("WARC-Date", date)]
     fields += [("WARC-Refers-To", refers_to)] * (refers_to is not None)
     fields += [("WARC-Block-Digest", block_digest)]
     fields += [("WARC-Payload-Digest", payload_digest)] * (payload_digest is not None)
@@ -106,7 +106,10 @@ def write(records: DataFrame, path: str, compression: str = "gzip") -> None:
 
 
 def read(spark, path: str) -> DataFrame:
-    """Records of a file set: headers map<string,string>, block binary. Lengths, not line breaks, end a record."""
+    """Records of a file set: headers map<string,string>, block binary. Lengths, not line breaks, end a record; a file is read up to a length that is no number.
+
+    A file is one row, so files should stay well below 2 GB, as ``write`` leaves them for partitions of that size.
+    """
     import gzip
 
     def split(batches):
@@ -120,7 +123,10 @@ def read(spark, path: str) -> DataFrame:
                 while (end := data.find(b"\r\n\r\n", at)) >= 0:
                     lines = data[at:end].decode("utf-8", "replace").split(EOL)
                     head = dict(x.split(": ", 1) for x in lines[1:] if ": " in x)
-                    n = int(head.get("Content-Length", 0))
+                    length = head.get("Content-Length", "0")
+                    if not length.isdecimal():
+                        break  # nothing tells where the next record begins
+                    n = int(length)
                     heads.append(list(head.items()))
                     blocks.append(data[end + 4 : end + 4 + n])
                     at = end + 4 + n + 4
