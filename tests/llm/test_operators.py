@@ -103,6 +103,8 @@ def brute_licenses(text):
             for m in re.finditer(r.regex, norm):
                 a = norm[: m.start()].count(" ") // 2
                 found.append((a, -(a + m.group().count(" ") // 2), r.priority, r.label, r.confidence))
+    against = [x for x in found if x[3] == licenses.AGAINST]
+    found = [x for x in found if x[3] != licenses.AGAINST and not any(y[0] < -x[1] and x[0] < -y[1] for y in against)]
     kept, stop = [], 0
     for x in sorted(found):
         if -x[1] > stop:
@@ -114,6 +116,8 @@ def brute_licenses(text):
 
 def test_license_scan_equals_brute_force(spark):
     texts = [None, "", "...", "Licensed under CC BY-NC 4.0, cc by nc cc by nc", "Released under the MIT License. under the mit license under the mit license", "GNU General Public License, version 3 or any later version", "apache license version 2.0 and Apache License, Version 2", "die mit license", "3-clause BSD license; all rights reserved", "Mozilla Public License v2.0", "x " * 20000 + "LGPL 2.1", "the gnu lesser general public license version 2.1 and the GNU GPL v2", "ünder the mit license", "cc by nc"]
+    texts += ["It is not licensed under the terms of the MIT license, unlike X.", "SPDX-License-Identifier: GPL-3.0-or-later", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software", "incompatible with the GNU GPL v2; not under the mit license"]
+    texts += [" ".join(w.rstrip("?").split("|")[0] for w in line.split(";")[2].split()) for line in licenses.SIGNATURES.strip().split("\n")]
     rows = [*enumerate(texts), (3, texts[3])]
     got = collections.Counter((r["doc_id"], r["n_words"], tuple(sorted(map(tuple, r["base"]))), tuple(map(tuple, r["found"]))) for r in licenses.scan(docs_of(spark, rows)).collect())
     want = collections.Counter((i, n, tuple(b), tuple(k)) for i, t in rows for n, b, k in [brute_licenses(t)])
@@ -125,6 +129,8 @@ def test_license_rules():
     rules = licenses.rules()
     assert len(rules) > 200
     assert {r.label for r in rules} >= {"mit", "apache-2", "cc-by-nc", "gpl-3", "gpl-3-or-later", "bsd-3"}
+    for label, key, text, _ in licenses.signatures():
+        assert key in text or key.strip() in text, (label, key)
     gates = licenses.gates(rules)
     assert all(any(g in r.keyword for g in gates) for r in rules)
 
