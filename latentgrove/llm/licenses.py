@@ -87,7 +87,7 @@ apache-2; license; you may not use this file except in compliance with the licen
 apache-2; license; unless required by applicable law or agreed to in writing software distributed under the license; 0.95
 apache-2; license; you may obtain a copy of the license at; 0.8
 gpl; redistribute; this program is free software you can redistribute it and or? modify it under the terms of the gnu general public license; 0.98
-gpl; warranty; see the gnu general public license for more details; 0.9
+gpl; license; see the gnu general public license for more details; 0.9
 gpl; license; you should have received a copy of the gnu general public license; 0.95
 gpl-2-or-later; license; either version 2 of the license or at your option any later version; 0.97
 gpl-3-or-later; license; either version 3 of the license or at your option any later version; 0.97
