@@ -110,7 +110,7 @@ cc0; domain; creative commons public domain dedication; 0.9
 public-domain; domain; dedicated|released|placed into|in|to the public domain; 0.85
 artistic; license; under the terms of the artistic license; 0.95
 python; license; the python software foundation license agreement|version; 0.9
-openssl; license; this product includes software developed by the openssl project; 0.95
+openssl; openssl; this product includes software developed by the openssl project; 0.95
 cc-by; license; licensed under a creative commons attribution international? license; 0.9
 cc-by-sa; license; licensed under a creative commons attribution share alike license; 0.95
 cc-by-nc; license; licensed under a creative commons attribution noncommercial license; 0.95
