@@ -72,29 +72,26 @@ NUMBERS = {"1": "one", "2": "two", "3": "three", "4": "four"}
 AGAINST = "-"
 # Hand-written signatures: label, keyword, words (a|b: one of them; a?: it may be missing), confidence.
 SIGNATURES = """
-mit; granted; permission is hereby granted free of charge to any person obtaining a copy of this software; 0.99
-mit; copies; the above copyright notice and this permission notice shall be included in all copies; 0.9
-mit; noninfringement; merchantability fitness for a particular purpose and noninfringement; 0.7
-boost-1.0; granted; permission is hereby granted free of charge to any person or organization obtaining a copy of the software; 0.99
-isc; granted; permission to use copy modify and or? distribute this software for any purpose with or without fee is hereby granted; 0.98
-hpnd; permission; permission to use copy modify and distribute this software and its documentation for any purpose; 0.9
-bsd; redistributions; redistributions of source code must retain the above copyright notice; 0.9
-bsd; redistributions; redistributions in binary form must reproduce the above copyright notice; 0.9
-bsd-3; endorse; may be used to endorse or promote products derived from this software; 0.95
-bsd-4; advertising; all advertising materials mentioning features or use of this software; 0.97
-bsd; warranties; any express or implied warranties including but not limited to the implied warranties of merchantability; 0.6
+mit; software; permission is hereby granted free of charge to any person obtaining a copy of this software; 0.99
+mit; copyright; the above copyright notice and this permission notice shall be included in all copies; 0.9
+boost-1.0; software; permission is hereby granted free of charge to any person or organization obtaining a copy of the software; 0.99
+isc; software; permission to use copy modify and or? distribute this software for any purpose with or without fee is hereby granted; 0.98
+hpnd; software; permission to use copy modify and distribute this software and its documentation for any purpose; 0.9
+bsd; copyright; redistributions of source code must retain the above copyright notice; 0.9
+bsd; copyright; redistributions in binary form must reproduce the above copyright notice; 0.9
+bsd-3; software; may be used to endorse or promote products derived from this software; 0.95
+bsd-4; software; all advertising materials mentioning features or use of this software; 0.97
 apache-2; license; you may not use this file except in compliance with the license; 0.95
 apache-2; license; unless required by applicable law or agreed to in writing software distributed under the license; 0.95
 apache-2; license; you may obtain a copy of the license at; 0.8
-gpl; redistribute; this program is free software you can redistribute it and or? modify it under the terms of the gnu general public license; 0.98
+gpl; software; this program is free software you can redistribute it and or? modify it under the terms of the gnu general public license; 0.98
 gpl; license; see the gnu general public license for more details; 0.9
 gpl; license; you should have received a copy of the gnu general public license; 0.95
 gpl-2-or-later; license; either version 2 of the license or at your option any later version; 0.97
 gpl-3-or-later; license; either version 3 of the license or at your option any later version; 0.97
 gpl-3-only; license; version 3 of the license only; 0.9
-lgpl; redistribute; this library is free software you can redistribute it and or? modify it; 0.97
+lgpl; software; this library is free software you can redistribute it and or? modify it; 0.97
 lgpl; license; you should have received a copy of the gnu lesser|library general public license; 0.95
-agpl; remotely; must prominently offer all users interacting with it remotely; 0.97
 agpl; license; see the gnu affero general public license for more details; 0.95
 mpl-2; license; this source code form is subject to the terms of the mozilla public license; 0.98
 mpl-1.1; license; the contents of this file are subject to the mozilla public license version 1 1; 0.98
@@ -102,42 +99,39 @@ cddl; license; the contents of this file are subject to the terms of the common
 epl; license; are made available under the terms of the eclipse public license; 0.98
 eupl; license; licensed under the european union public licence|license; 0.95
 ofl-1.1; license; this font software is licensed under the sil open font license; 0.98
-zlib; warranty; this software is provided as is without any express or implied warranty in no event will the authors be held liable; 0.95
-zlib; marked; altered source versions must be plainly marked as such; 0.97
-unlicense; domain; this is free and unencumbered software released into the public domain; 0.99
-cc0; rights; has waived all copyright and related or neighboring rights to; 0.97
+zlib; software; this software is provided as is without any express or implied warranty in no event will the authors be held liable; 0.95
+unlicense; software; this is free and unencumbered software released into the public domain; 0.99
+cc0; copyright; has waived all copyright and related or neighboring rights to; 0.97
 cc0; domain; creative commons public domain dedication; 0.9
 public-domain; domain; dedicated|released|placed into|in|to the public domain; 0.85
 artistic; license; under the terms of the artistic license; 0.95
 python; license; the python software foundation license agreement|version; 0.9
-openssl; openssl; this product includes software developed by the openssl project; 0.95
+openssl; software; this product includes software developed by the openssl project; 0.95
 cc-by; license; licensed under a creative commons attribution international? license; 0.9
 cc-by-sa; license; licensed under a creative commons attribution share alike license; 0.95
 cc-by-nc; license; licensed under a creative commons attribution noncommercial license; 0.95
 gfdl; license; copy distribute and or? modify this document under the terms of the gnu free documentation license; 0.98
-proprietary; prohibited; unauthorized copying of this file via any medium is strictly prohibited; 0.95
-proprietary; confidential; proprietary and confidential; 0.7
 proprietary; license; this software is furnished under a license agreement; 0.8
-mit; spdx; spdx license identifier mit; 0.99
-isc; spdx; spdx license identifier isc; 0.99
-zlib; spdx; spdx license identifier zlib; 0.99
-unlicense; spdx; spdx license identifier unlicense; 0.99
-apache-2; spdx; spdx license identifier apache 2 0; 0.99
-bsd-2; spdx; spdx license identifier bsd 2 clause; 0.99
-bsd-3; spdx; spdx license identifier bsd 3 clause; 0.99
-gpl-2-only; spdx; spdx license identifier gpl 2 0 only; 0.99
-gpl-2-or-later; spdx; spdx license identifier gpl 2 0 or later; 0.99
-gpl-3-only; spdx; spdx license identifier gpl 3 0 only; 0.99
-gpl-3-or-later; spdx; spdx license identifier gpl 3 0 or later; 0.99
-lgpl-2.1-only; spdx; spdx license identifier lgpl 2 1 only; 0.99
-lgpl-3-or-later; spdx; spdx license identifier lgpl 3 0 or later; 0.99
-agpl-3-only; spdx; spdx license identifier agpl 3 0 only; 0.99
-mpl-2; spdx; spdx license identifier mpl 2 0; 0.99
-epl-2; spdx; spdx license identifier epl 2 0; 0.99
-boost-1.0; spdx; spdx license identifier bsl 1 0; 0.99
-cc0; spdx; spdx license identifier cc0 1 0; 0.99
-cc-by-4; spdx; spdx license identifier cc by 4 0; 0.99
-cc-by-sa-4; spdx; spdx license identifier cc by sa 4 0; 0.99
+mit; license; spdx license identifier mit; 0.99
+isc; license; spdx license identifier isc; 0.99
+zlib; license; spdx license identifier zlib; 0.99
+unlicense; license; spdx license identifier unlicense; 0.99
+apache-2; license; spdx license identifier apache 2 0; 0.99
+bsd-2; license; spdx license identifier bsd 2 clause; 0.99
+bsd-3; license; spdx license identifier bsd 3 clause; 0.99
+gpl-2-only; license; spdx license identifier gpl 2 0 only; 0.99
+gpl-2-or-later; license; spdx license identifier gpl 2 0 or later; 0.99
+gpl-3-only; license; spdx license identifier gpl 3 0 only; 0.99
+gpl-3-or-later; license; spdx license identifier gpl 3 0 or later; 0.99
+lgpl-2.1-only; license; spdx license identifier lgpl 2 1 only; 0.99
+lgpl-3-or-later; license; spdx license identifier lgpl 3 0 or later; 0.99
+agpl-3-only; license; spdx license identifier agpl 3 0 only; 0.99
+mpl-2; license; spdx license identifier mpl 2 0; 0.99
+epl-2; license; spdx license identifier epl 2 0; 0.99
+boost-1.0; license; spdx license identifier bsl 1 0; 0.99
+cc0; license; spdx license identifier cc0 1 0; 0.99
+cc-by-4; license; spdx license identifier cc by 4 0; 0.99
+cc-by-sa-4; license; spdx license identifier cc by sa 4 0; 0.99
 -; license; not|never licensed|released|available|covered? under|by the? terms? of? the? mit|x11|apache|bsd|isc license; 1
 -; license; not|never licensed|released|available|covered? under|by the? terms? of? the? gnu lesser|affero? general public license; 1
 -; gpl; not|never licensed|released|available|covered? under|by the? gnu? gpl; 1
