@@ -235,17 +235,43 @@ def places(norm: Column, regex: Column) -> Column:
     zero = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<struct<start:bigint,stop:bigint>>").alias("out"))
 
     def step(acc: Column, x: Column) -> Column:
+        # the last gap has no match after it
+        return F.when(x["hit"].isNull(), acc).otherwise(counted(acc, x))
+
+    def counted(acc: Column, x: Column) -> Column:
         start = acc["at"] + (spaces(x["gap"]) / 2).cast("long")
         stop = start + (spaces(x["hit"]) / 2).cast("long")
         return F.struct(stop.alias("at"), F.concat(acc["out"], F.array(F.struct(start.alias("start"), stop.alias("stop")))).alias("out"))
 
-    pairs = F.zip_with(F.slice(gaps, 1, F.size(hits)), hits, lambda g, h: F.struct(g.alias("gap"), h.alias("hit")))
+    pairs = F.zip_with(gaps, hits, lambda g, h: F.struct(g.alias("gap"), h.alias("hit")))
     return F.aggregate(pairs, zero, step, lambda acc: acc["out"])
 
 
+def stretch(regex: str) -> str:
+    """The longest run of plain words of a rule, outside its groups: without it the rule can't match."""
+    runs, depth = [""], 0
+    for at, c in enumerate(regex):
+        if c == "(":
+            depth += 1
+            runs.append("")
+        elif c == ")":
+            depth -= 1
+        elif not depth and not (c == "?" and regex[at - 1] == ")"):
+            runs[-1] += c
+    return max(runs, key=len)
+
+
+def once(value: Column, then) -> Column:
+    """``then`` of a value that is worked out one time, however often ``then`` names it."""
+    return F.element_at(F.transform(F.array(value), then), 1)
+
+
 def _table(all_rules: list[Rule]) -> Column:
-    cells = [F.struct(F.lit(r.label).alias("label"), F.lit(r.priority).alias("priority"), F.lit(r.keyword).alias("keyword"), F.lit(r.regex).alias("regex"), F.lit(r.confidence).alias("confidence")) for r in all_rules]
-    return F.array(*cells)
+    """Rules by keyword, so that a keyword is looked for once, however many rules it has."""
+    groups: dict[str, list[Column]] = {}
+    for r in all_rules:
+        groups.setdefault(r.keyword, []).append(F.struct(F.lit(r.label).alias("label"), F.lit(r.priority).alias("priority"), F.lit(stretch(r.regex)).alias("stretch"), F.lit(r.regex).alias("regex"), F.lit(r.confidence).alias("confidence")))
+    return F.array(*[F.struct(F.lit(k).alias("keyword"), F.array(*g).alias("rules")) for k, g in groups.items()])
 
 
 DETECTION = "struct<start:bigint,back:bigint,priority:int,label:string,confidence:double>"
@@ -253,12 +279,15 @@ DETECTION = "struct<start:bigint,back:bigint,priority:int,label:string,confidenc
 
 def detect(norm: Column, all_rules: list[Rule]) -> Column:
     """Detections that no other one contains, by start: array<struct<start,back,priority,label,confidence>>; back is minus the stop."""
-    table = F.filter(_table(all_rules), lambda r: F.contains(norm, r["keyword"]))
+    groups = F.filter(_table(all_rules), lambda g: F.contains(norm, g["keyword"]))
+    # most rules of a keyword that occurs lack their other words: those are looked for before the expression is run
+    table = F.flatten(F.transform(groups, lambda g: F.filter(g["rules"], lambda r: F.contains(norm, r["stretch"]))))
     each = F.transform(table, lambda r: F.transform(places(norm, r["regex"]), lambda p: F.struct(p["start"].alias("start"), (-p["stop"]).alias("back"), r["priority"].alias("priority"), r["label"].alias("label"), r["confidence"].alias("confidence"))))
     # by start, the longest first, then by priority: one within an earlier one ends no later
     # what a rule against a license overlaps goes first, however long it is
-    against = F.filter(F.flatten(each), lambda x: x["label"] == AGAINST)
-    left = F.filter(F.flatten(each), lambda x: (x["label"] != AGAINST) & ~F.exists(against, lambda y: (y["start"] < -x["back"]) & (x["start"] < -y["back"])))
+    hit = lambda x, against: F.exists(against, lambda y: (y["start"] < -x["back"]) & (x["start"] < -y["back"]))
+    rest = lambda found, against: F.filter(found, lambda x: (x["label"] != AGAINST) & ~hit(x, against))
+    left = once(F.flatten(each), lambda found: once(F.filter(found, lambda x: x["label"] == AGAINST), lambda against: rest(found, against)))
     zero = F.struct(F.lit(0).cast("long").alias("stop"), F.array().cast(f"array<{DETECTION}>").alias("kept"))
     step = lambda acc, x: F.when(-x["back"] <= acc["stop"], acc).otherwise(F.struct((-x["back"]).alias("stop"), F.concat(acc["kept"], F.array(x)).alias("kept")))
     return F.aggregate(F.array_sort(left), zero, step, lambda acc: acc["kept"])
