@@ -19,7 +19,7 @@ from ..operators import metrics as M
 from ..operators import probe as P
 from ..sources.store import keep
 from .catalog import query
-from .forest_queries import K, SEED, points
+from .forest_queries import _KNN, EVERY, K, SEED, asked, forest_sql, points
 
 
 def _one(forest, pts, q, truth, k, space, weighting):
@@ -183,27 +183,78 @@ def _rounded(df: DataFrame) -> DataFrame:
     return df.select(*[F.round(c, 6).alias(c) if t == "double" else F.col(c) for c, t in df.dtypes])
 
 
-@query()
+def _sweep_sql(leaf: int, counts, space: str = "original", power: int = 3, drawn: bool = False) -> str:
+    """Twin of one forest of a sweep: leaf, trees, precision and search_space of its first trees, for each count; ``drawn`` adds the random subset."""
+    place = "QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY {}, point_id) <= 10"
+    share = "(SELECT avg(hit) FROM (SELECT t.query_id, count(r.point_id) / 10.0::DOUBLE AS hit FROM truth t LEFT JOIN {} r ON r.query_id = t.query_id AND r.point_id = t.point_id GROUP BY 1))"
+    out = [
+        forest_sql(max(counts), leaf, 12 if leaf >= 20 else 18),
+        f"gaps AS MATERIALIZED (SELECT q.point_id AS query_id, q.tree_id, m.point_id, abs(q.proj_fx - m.proj_fx) AS gap_fx FROM members q JOIN members m ON q.tree_id = m.tree_id AND q.leaf_id = m.leaf_id WHERE q.point_id % {EVERY} = 0 AND q.point_id <> m.point_id)",
+        _KNN,
+    ]
+    rows = []
+    for t in counts:
+        out.append(f"c{t} AS MATERIALIZED (SELECT query_id, point_id, count(*) AS hits, sum(gap_fx)::DOUBLE AS total FROM gaps WHERE tree_id < {t} GROUP BY 1, 2)")
+        out.append(f"s{t} AS MATERIALIZED (SELECT coalesce(avg(size), 0) AS size FROM (SELECT count(*) AS size FROM c{t} GROUP BY query_id))")
+        if space == "original":
+            out.append(f"r{t} AS MATERIALIZED (SELECT query_id, point_id FROM c{t} JOIN scored USING (query_id, point_id) {place.format('score DESC')})")
+        else:
+            by = " * ".join(["hits::DOUBLE"] * power)
+            out.append(f"r{t} AS MATERIALIZED (SELECT query_id, point_id FROM (SELECT *, total / ({by}) AS score FROM c{t}) {place.format('score')})")
+        more = ""
+        if drawn:
+            out.append(f"d{t} AS MATERIALIZED (SELECT point_id FROM (SELECT point_id, row_number() OVER (ORDER BY md5('1:' || point_id::VARCHAR)) AS nth FROM pts) WHERE nth <= (SELECT greatest(1, round_even(size, 0)) FROM s{t}))")
+            out.append(f"u{t} AS MATERIALIZED (SELECT query_id, point_id FROM scored JOIN d{t} USING (point_id) {place.format('score DESC')})")
+            more = f", round({share.format(f'u{t}')}, 6) AS random_precision"
+        rows.append(f"SELECT {leaf}::INT AS leaf, {t}::INT AS trees, {share.format(f'r{t}')} AS precision, (SELECT size FROM s{t}) AS search_space{more}")
+    return ",\n".join(out) + "\n" + " UNION ALL ".join(rows)
+
+
+def _grid_sql(leaf_caps, counts, space: str = "original", weighting: str = "cubic") -> str:
+    each = " UNION ALL ".join(f"SELECT * FROM ({_sweep_sql(c, counts, space, {'average': 1, 'cubic': 3}[weighting])})" for c in leaf_caps)
+    return f"SELECT leaf, trees, {SEED}::INT AS seed, '{space}' AS space, '{weighting}' AS weighting, round(precision, 6) AS precision, round(search_space, 6) AS search_space FROM ({each})"
+
+
+def _gain_sql(counts, target: float) -> str:
+    best = []
+    for t in counts:
+        near = max(2, round(target / t))
+        tries = [max(2, round(near * step)) for step in (0.7, 1.0, 1.4, 2.0)]
+        each = " UNION ALL ".join(f"SELECT {i} AS nth, * FROM ({_sweep_sql(c, (t,))})" for i, c in enumerate(tries))
+        best.append(f"(SELECT trees, leaf, round(precision, 6) AS precision, round(search_space, 6) AS search_space FROM ({each}) ORDER BY abs(search_space - {target}), nth LIMIT 1)")
+    return " UNION ALL ".join(best)
+
+
+def _leaf_sql(leaf_caps, counts) -> str:
+    each = " UNION ALL ".join(f"SELECT * FROM ({_sweep_sql(c, counts, drawn=True)})" for c in leaf_caps)
+    return f"SELECT leaf, trees, round(precision, 6) AS precision, round(search_space, 6) AS search_space, random_precision FROM ({each})"
+
+
+def _pairs_sql(targets, leaf_caps) -> str:
+    return " UNION ALL ".join(f"SELECT *, {g}::INT AS target FROM ({_grid_sql((c,), (t,))})" for g in targets for c, t in plan_forest(g, leaf_caps))
+
+
+@query(_grid_sql((10, 40), (1, 4, 16)))
 def precision_grid(spark, sf_dir):
     return _rounded(sweep_space(*_setup(spark, sf_dir), (10, 40), (1, 4, 16)))
 
 
-@query()
+@query(_gain_sql((2, 6, 18), 120.0))
 def gain_by_trees(spark, sf_dir):
     return _rounded(sweep_fixed_space(*_setup(spark, sf_dir), (2, 6, 18), 120.0))
 
 
-@query()
+@query(_leaf_sql((10, 100), (2, 8)))
 def leaf_against_random(spark, sf_dir):
     return _rounded(sweep_fixed_leaf(*_setup(spark, sf_dir), (10, 100), (2, 8)))
 
 
-@query()
+@query(_grid_sql((20, 80), (8, 32), "projected", "cubic"))
 def projected_cubic_grid(spark, sf_dir):
     return _rounded(sweep_space(*_setup(spark, sf_dir), (20, 80), (8, 32), space="projected", weighting="cubic"))
 
 
-@query()
+@query(_grid_sql((20, 80), (8, 32), "projected", "average"))
 def projected_average_grid(spark, sf_dir):
     return _rounded(sweep_space(*_setup(spark, sf_dir), (20, 80), (8, 32), space="projected", weighting="average"))
 
@@ -223,7 +274,7 @@ def build_times(spark, sf_dir):
     return bench_build(spark, sf_dir)
 
 
-@query()
+@query(_pairs_sql((160, 320), (10, 40)))
 def equal_sized_pairs(spark, sf_dir):
     """More trees with small leaves against fewer with large ones, at the same sum of leaf sizes."""
     pts, q, truth = _setup(spark, sf_dir)

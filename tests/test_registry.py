@@ -10,7 +10,7 @@ from latentgrove.plans import ORACLES, QUERIES
 from latentgrove.streaming import streams as T
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SOME = ["tree_nodes", "forest_two_phase", "tree_median", "search_original", "search_cubic", "exact_knn_cosine", "tfidf_weights", "vocab_pruned", "page_meta", "zipf_requests", "cache_reuse", "rate_limited", "join_asof", "agg_cube", "win_ranking", "fn_json", "stream_tumbling"]
+SOME = ["tree_nodes", "forest_two_phase", "tree_median", "search_original", "search_cubic", "precision_grid", "projected_average_grid", "exact_knn_cosine", "tfidf_weights", "vocab_pruned", "page_meta", "zipf_requests", "cache_reuse", "rate_limited", "join_asof", "agg_cube", "win_ranking", "fn_json", "stream_tumbling"]
 
 
 def plain(v):
