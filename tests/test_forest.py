@@ -225,3 +225,43 @@ def test_phases_and_routings_agree(spark, data, more):
 def test_the_registered_index_finds_nine_tenths(spark):
     found = FQ.neighbours_found(spark, "/root/testdata/sf0.01").agg({"precision": "avg"}).first()[0]
     assert found >= 0.9
+
+
+def test_bucket_mates_are_not_joined(spark, pts, q):
+    """Mates and distances of Spark's own join, without a plan that pairs vectors."""
+    from pyspark.ml.feature import BucketedRandomProjectionLSH
+    from pyspark.ml.functions import array_to_vector
+
+    got = B.lsh_knn(pts, q, 5, length=0.5, tables=3, block=16)
+    assert "Join" not in got._jdf.queryExecution().optimizedPlan().toString()
+    x = lambda df, i: df.select(i, array_to_vector(F.transform("v", lambda x: x.cast("double") / float(1 << 20))).alias("x"))
+    model = BucketedRandomProjectionLSH(inputCol="x", outputCol="h", bucketLength=0.5, numHashTables=3, seed=1).fit(x(pts, "point_id"))
+    met = model.approxSimilarityJoin(x(q, "query_id"), x(pts, "point_id"), float("inf"), "d").select("datasetA.query_id", "datasetB.point_id", "d").filter("query_id <> point_id").collect()
+    near: dict = {}
+    for r in met:
+        near.setdefault(r[0], []).append((r[2], r[1]))
+    want = {(i, rank + 1, p, d) for i, c in near.items() for rank, (d, p) in enumerate(sorted(c)[:5])}
+    assert {(r["query_id"], r["rank"], r["point_id"], r["distance"]) for r in got.collect()} == want and len(want) > 100
+
+
+def test_term_neighbours_by_inverted_lists(spark):
+    """All pairs of a common term, ties of the rounded score by id, without a join of the lists."""
+    rng = np.random.default_rng(5)
+    w = rng.random((90, 12)) * (rng.random((90, 12)) < 0.3)
+    w[60:] = w[:30]  # equal rows: ties
+    rows_ = [(i, f, float(w[i, f])) for i in range(90) for f in range(12) if w[i, f]]
+    u = spark.createDataFrame(rows_, "doc_id long, feature_id int, weight double").repartition(3)
+    got = B.tfidf_knn(u, u.select("doc_id").filter("doc_id % 4 = 0"), 5, block=8)
+    assert "feature_id" not in got._jdf.queryExecution().optimizedPlan().toString()
+    want = []
+    for i in {r[0] for r in rows_ if r[0] % 4 == 0}:
+        s = sorted((-round(float(w[i] @ w[j]), 6), j) for j in range(90) if j != i and (w[i] * w[j]).any())
+        want += [(i, n + 1, j, -x) for n, (x, j) in enumerate(s[:5])]
+    assert sorted(map(tuple, got.collect())) == sorted(want)
+
+
+def test_kept_tables_occupy_every_core(spark):
+    from latentgrove.sources.store import FEW, keep
+
+    assert keep(spark.range(0, 8 * FEW, numPartitions=16)).rdd.getNumPartitions() == spark.sparkContext.defaultParallelism
+    assert keep(spark.range(0, 100, numPartitions=16)).rdd.getNumPartitions() == 1
