@@ -265,3 +265,30 @@ def test_kept_tables_occupy_every_core(spark):
 
     assert keep(spark.range(0, 8 * FEW, numPartitions=16)).rdd.getNumPartitions() == spark.sparkContext.defaultParallelism
     assert keep(spark.range(0, 100, numPartitions=16)).rdd.getNumPartitions() == 1
+
+
+def test_latent_weightings_share_a_forest(spark, data, monkeypatch):
+    from latentgrove.plans import workload as L
+
+    built, build = [], Fo.build_forest
+    monkeypatch.setattr(L.Fo, "build_forest", lambda *a, **k: built.append(1) or build(*a, **k))
+    assert L.latent_projected_grid(spark, data).count() == 4 and len(built) == 1
+
+
+def test_a_resident_forest_is_held_in_arrays(pts, forest, q):
+    """Answers equal the search, and no member is an object of its own."""
+    from latentgrove.plans.workload import Resident
+
+    server = Resident(forest, pts)
+    assert all(isinstance(x, np.ndarray) for leaves in server.leaf.values() for x in leaves)
+    want: dict = {}
+    for r in P.search(forest, q, 5, space="original", points=pts, exclude_self=False).orderBy("query_id", "rank").collect():
+        want.setdefault(r["query_id"], []).append(r["point_id"])
+    v = {r["query_id"]: np.array(r["v"], np.float64) for r in q.collect()}
+    assert {i: server.answer(v[i], 5) for i in v} == want
+
+
+def test_spill_trees_agree_in_any_phase(pts):
+    one, two = B.build_spill(pts, 0.2, 20), B.build_spill(pts, 0.2, 20, local_below=60)
+    assert rows(one.members) == rows(two.members) and rows(one.nodes) == rows(two.nodes)
+    assert "FlatMapGroupsInArrow" not in one.members._jdf.queryExecution().optimizedPlan().toString() and one.members.rdd.getNumPartitions() <= 8
