@@ -97,23 +97,38 @@ class Resident:
         rows = pts.toArrow()
         self.ids = rows.column("point_id").to_numpy()
         self.v = Fo._matrix(rows.column("v"))
+        del rows
         self.size = np.sqrt((self.v**2).sum(1))
-        place = {int(p): i for i, p in enumerate(self.ids)}
-        self.split = {t: {} for t in self.seeds}
-        for r in forest.nodes.filter(~F.col("is_leaf")).toArrow().to_pylist():
-            self.split[r["tree_id"]][r["node_id"]] = r["split_fx"]
-        self.leaf: dict[tuple[int, int], list[int]] = {}
-        for r in forest.members.toArrow().to_pylist():
-            self.leaf.setdefault((r["tree_id"], r["leaf_id"]), []).append(place[r["point_id"]])
+        order = np.argsort(self.ids, kind="stable")
+        known = self.ids[order]
+        self.split: dict[int, dict[int, int]] = {}
+        self.leaf: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]] = {}  # leaves, where each starts, places of the members
+        trees = sorted(self.seeds)
+        for lo in range(0, len(trees), 16):  # some trees at a time: a member costs twelve bytes here, not objects
+            some = F.col("tree_id").isin(trees[lo : lo + 16])
+            inner = forest.nodes.filter(some & ~F.col("is_leaf")).select("tree_id", "node_id", "split_fx").toArrow()
+            members = forest.members.filter(some).select("tree_id", "leaf_id", "point_id").toArrow()
+            of_node, node, split = (c.to_numpy() for c in inner.columns)
+            of_member, leaves, points = (c.to_numpy() for c in members.columns)
+            for t in trees[lo : lo + 16]:
+                at = of_node == t
+                self.split[t] = dict(zip(node[at].tolist(), split[at].tolist(), strict=True))
+                leaf, point = leaves[of_member == t], points[of_member == t]
+                by = np.argsort(leaf, kind="stable")
+                names, start = np.unique(leaf[by], return_index=True)
+                self.leaf[t] = names, np.append(start, len(by)), order[np.searchsorted(known, point[by], "right") - 1].astype(np.int32)
 
     def answer(self, v: np.ndarray, k: int) -> list[int]:
-        found: set[int] = set()
+        found = [np.zeros(0, np.int32)]
         for tree, seed in self.seeds.items():
             node, own = 1, self.split[tree]
             while node in own:
                 node = 2 * node + int(self.rules.project(v[None, :], seed, node)[0] > own[node])
-            found.update(self.leaf.get((tree, node), ()))
-        at = np.fromiter(found, np.int64)
+            names, start, place = self.leaf[tree]
+            i = int(np.searchsorted(names, node))
+            if i < len(names) and names[i] == node:
+                found.append(place[start[i] : start[i + 1]])
+        at = np.unique(np.concatenate(found))
         score = self.v[at] @ v / np.maximum(self.size[at] * np.sqrt(v @ v), 1e-300)
         return self.ids[at[np.argsort(-score, kind="stable")[:k]]].tolist()
 
@@ -133,6 +148,7 @@ def bench_service(pts: DataFrame, grid, alphas, n_requests: int = 500, k: int =
         f = Fo.build_forest(pts, max(counts), leaf, SEED)
         for t in counts:
             p, _ = _one(f.first(t), pts, q, truth, k, "original", 3)
+            server = of = None  # only one is held at a time
             server = Resident(f.first(t), pts)
             of = {int(i): server.v[n] for n, i in enumerate(server.ids)}
             for a in alphas:
@@ -306,5 +322,14 @@ def latent_projected_grid(spark, sf_dir):
     vec = keep(Fo.prepare(model.transform(a), "doc_id", "vec"))
     q = asked(vec)
     truth = keep(B.exact_knn(vec, q, K))
-    both = [sweep_space(vec, q, truth, (20,), (8, 32), space="projected", weighting=w) for w in ("cubic", "average")]
-    return _rounded(both[0].unionByName(both[1]))
+    f = Fo.build_forest(vec, 32, 20, SEED)
+    rows = []
+    for t in (8, 32):
+        one = f.first(t)
+        routed = keep(P.route(one, q))
+        gaps = keep(P.projected_gaps(one, routed))
+        size = M.search_space(P.candidates(one, routed)).agg(F.avg("size")).first()[0]
+        for w, power in (("cubic", 3), ("average", 1)):
+            p = M.neighbours_found(P.top_k(P.merge_gaps(gaps, power), K), truth, K).agg(F.avg("precision")).first()[0]
+            rows.append((20, t, SEED, "projected", w, float(p or 0), float(size or 0)))
+    return _rounded(spark.createDataFrame(rows, "leaf int, trees int, seed int, space string, weighting string, precision double, search_space double"))
