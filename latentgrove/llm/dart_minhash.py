@@ -9,14 +9,13 @@ Jaccard similarity. Time is walked in slabs of doubling length, just far enough
 that k coordinates are met, so a signature costs about one step per element and
 slab and k log k darts, not k steps per element.
 
-Signatures are cut into bands. Documents that share a band meet: each with each
-in a small bucket; in a larger one its leader (the member that shares bands with
-the most others), a star instead of all pairs. Doubtful links are settled on the exact shingle counts. While proven links leave
-a bucket's members in several classes, members of different classes go on
-meeting, each with each where few stand outside the largest class, else under
-longer keys and with further leaders, until no bucket holds a pair that has not
-met. So neither a foreign leader, nor a chain of edits, nor a passage shared by
-very many documents hides a link.
+Signatures are cut into bands. Documents that share a band meet, each with each:
+in a small bucket as pairs, in a larger one as blocks of signatures, which put out
+no more than the links that connect its members. Sure estimates make classes.
+Doubtful ones join classes to crowds, and within a crowd every two texts of
+different classes are compared on their exact shingle counts, again by blocks. So
+neither a foreign leader, nor a chain of edits, nor a passage shared by very many
+documents hides a link, and no table holds the pairs of a large group.
 
 Defined results: exact copies (equal word sequences) always share a class;
 documents without words share one only with the same text; null texts and texts
@@ -31,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .components import merged
+from .components import components, merged
 from .store import discard, table
 from .text import ascii_lower, text_of, words
 
@@ -184,8 +183,9 @@ def sign(docs: DataFrame, k: int = 120, band: int = 5, size: int = 5, doc_id: st
                     key = mix(key ^ sig[:, j : k // band * band : band])
                 lists = []
                 for m, kind in ((sig.astype(np.uint32).view(np.int32), pa.int32()), (key.view(np.int64), pa.int64())):
-                    off = pa.array(np.arange(batch.num_rows + 1) * m.shape[1], pa.int32(), mask=np.append(none, False))
-                    lists.append(pa.ListArray.from_arrays(off, pa.array(m.ravel(), kind)))
+                    # a null list must be empty: Arrow gives its values to the row before it
+                    off = pa.array(np.append(0, np.cumsum(~none)) * m.shape[1], pa.int32(), mask=np.append(none, False))
+                    lists.append(pa.ListArray.from_arrays(off, pa.array(m[~none].ravel(), kind)))
                 yield pa.RecordBatch.from_arrays([*batch.columns[:3], *lists], ["id", "th", "node", "sig", "keys"])
 
     kind = docs.schema[doc_id].dataType.simpleString()
@@ -229,142 +229,203 @@ def _counted(nodes: DataFrame, docs: DataFrame, ids: DataFrame, size: int, doc_i
     return out
 
 
-def _exact(edges: DataFrame, counts: DataFrame, threshold: float) -> DataFrame:
-    """(ra, rb) of the edges (a, b, ra, rb) whose texts' weighted Jaccard similarity is at least the threshold."""
+#: Members of a bucket that meet as pairs; more of them meet in blocks.
+SMALL = 8
+#: Signatures that meet in one task at most: those of two blocks.
+BLOCK = 4096
+#: Shingles of a crowd that meet in one task, about, unless one text alone has more.
+ENTRIES = 1 << 22
 
-    def compare(batches):
-        for batch in batches:
-            fits = []
-            cols = [batch.column(c) for c in range(2, 6)]
-            for i in range(batch.num_rows):
-                ea, wa, eb, wb = (np.asarray(c[i].values) for c in cols)
-                _, x, y = np.intersect1d(ea, eb, assume_unique=True, return_indices=True)
-                low = np.minimum(wa[x], wb[y]).sum()
-                fits.append(low >= threshold * (wa.sum() + wb.sum() - low) - 1e-9)
-            yield batch.select([0, 1]).filter(pa.array(fits, pa.bool_()))
 
-    both = edges.join(counts.select(F.col("node").alias("a"), F.col("el").alias("ea"), F.col("wt").alias("wa")), "a").join(counts.select(F.col("node").alias("b"), F.col("el").alias("eb"), F.col("wt").alias("wb")), "b")
-    return both.select("ra", "rb", "ea", "wa", "eb", "wb").mapInArrow(compare, "ra binary, rb binary")
+def _rated(pairs: DataFrame, sig: DataFrame) -> DataFrame:
+    """(a, b, est): pairs rated by their signatures."""
+    both = pairs.join(sig.select(F.col("node").alias("a"), F.col("sig").alias("sa")), "a").join(sig.select(F.col("node").alias("b"), F.col("sig").alias("sb")), "b")
+    return both.select("a", "b", agreement(F.col("sa"), F.col("sb")).alias("est"))
+
+
+def _dealt(members: DataFrame, group: str, parts: Column) -> DataFrame:
+    """Members by task ``g``, sorted: a group's members fall into ``parts`` blocks, and every two blocks meet in one task."""
+    m = members.withColumn("parts", parts.cast("int")).withColumn("own", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
+    others = F.filter(F.sequence(F.lit(0), F.col("parts") - 1), lambda x: (x != F.col("own")) | (F.col("parts") == 1))
+    m = m.withColumn("x", F.explode(others)).withColumn("g", F.xxhash64(group, F.least("own", "x"), F.greatest("own", "x")))
+    return m.repartition("g").sortWithinPartitions("g")
+
+
+def _runs(batches):
+    """Tables of the rows that agree in the first column, which is sorted."""
+    held, last = [], None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        g = batch.column(0).to_numpy()
+        if held and g[0] != last:
+            yield pa.Table.from_batches(held)
+            held = []
+        cuts = [0, *(np.flatnonzero(g[1:] != g[:-1]) + 1).tolist(), len(g)]
+        for at, stop in zip(cuts[:-1], cuts[1:], strict=True):
+            held.append(batch.slice(at, stop - at))
+            if stop < len(g):
+                yield pa.Table.from_batches(held)
+                held = []
+        last = g[-1]
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def bonds(sig: np.ndarray, sure: float, doubt: float) -> list[tuple[int, int, bool]]:
+    """Pairs (i, j, is sure) of rows, fewer than two a row, that connect all that the pairs of at least ``sure``, and of at least ``doubt``, connect.
+
+    A row is compared with all that no class has yet. So two rows that were never compared are in one class by sure pairs.
+    """
+    n, k = sig.shape
+    left, rest, crowd = np.arange(n), np.ascontiguousarray(sig.T), np.arange(n)
+    out, todo = [], []
+    while len(left):
+        if not todo:
+            todo.append(left[0])
+            left, rest = left[1:], rest[:, 1:]
+            continue
+        i = todo.pop()
+        est = np.add.reduce((rest == sig[i][:, None]).view(np.uint8), axis=0, dtype=np.uint8 if k < 256 else np.int32) / k
+        near = np.flatnonzero(est >= doubt)
+        if not len(near):
+            continue
+        mine = est[near] >= sure
+        at = left[near]
+        out += [(i, j, True) for j in at[mine].tolist()]
+        other, first = np.unique(crowd[at], return_index=True)
+        out += [(i, j, False) for c, j, s in zip(other.tolist(), at[first].tolist(), mine[first].tolist(), strict=True) if c != crowd[i] and not s]
+        if (other != crowd[i]).any():
+            crowd[np.isin(crowd, other)] = crowd[i]
+        if mine.any():
+            todo += at[mine].tolist()
+            keep = np.ones(len(left), bool)
+            keep[near[mine]] = False
+            left, rest = left[keep], np.ascontiguousarray(rest[:, keep])
+    return out
 
 
-#: Members of a bucket that meet each with each from the start.
-SMALL = 8
-#: A bucket's members outside its largest class meet all others at once up to this number; more of them are sieved by longer keys first.
-CROSS = 24
-#: Bands by which keys grow at most; what shares a bucket beyond meets further leaders.
-LONGER = 3
+def _bonded(large: DataFrame, sig: DataFrame, sure: float, doubt: float) -> DataFrame:
+    """(a, b, sure): links that connect what shares a bucket of ``large`` (node, key, n) and is similar enough."""
 
+    def run(batches):
+        for t in _runs(batches):
+            node, s = t.column(1).to_pylist(), t.column(2).combine_chunks()
+            m = np.asarray(s.flatten()).reshape(len(node), -1)
+            if found := bonds(m, sure, doubt):
+                a, b, c = zip(*found, strict=True)
+                a, b = [node[i] for i in a], [node[i] for i in b]
+                yield pa.RecordBatch.from_arrays([pa.array(list(map(min, a, b)), pa.binary()), pa.array(list(map(max, a, b)), pa.binary()), pa.array(c, pa.bool_())], ["a", "b", "sure"])
 
-def _rated(pairs: DataFrame, sig: DataFrame) -> DataFrame:
-    """(a, b, ra, rb, est): pairs rated by their signatures."""
-    both = pairs.join(sig.select(F.col("node").alias("a"), F.col("sig").alias("sa")), "a").join(sig.select(F.col("node").alias("b"), F.col("sig").alias("sb")), "b")
-    return both.select("a", "b", "ra", "rb", agreement(F.col("sa"), F.col("sb")).alias("est"))
+    dealt = _dealt(large.join(sig, "node"), "key", F.when(F.col("n") <= BLOCK, 1).otherwise(F.ceil(F.col("n") * 2 / BLOCK)))
+    return dealt.select("g", "node", "sig").mapInArrow(run, "a binary, b binary, sure boolean")
 
 
-def _pair(a: str, b: str, ra: str, rb: str) -> list[Column]:
-    """A pair with the smaller node first, so that it is the same from either side."""
-    low = F.col(a) < F.col(b)
-    side = lambda x, y: F.when(low, F.col(x)).otherwise(F.col(y))
-    return [side(a, b).alias("a"), side(b, a).alias("b"), side(ra, rb).alias("ra"), side(rb, ra).alias("rb")]
+def joints(ends: np.ndarray, element: np.ndarray, weight: np.ndarray, cls: np.ndarray, threshold: float) -> list[tuple[int, int]]:
+    """Pairs of rows, fewer than there are classes, that connect all classes with a pair of at least that weighted Jaccard similarity.
 
+    ``ends``: where each row's elements stop. A row is compared with all rows of classes not yet reached, of sizes that can be similar enough.
+    """
+    voc, spot = np.unique(element, return_inverse=True)
+    start = np.append(0, ends[:-1])
+    total = np.add.reduceat(weight, start)
+    members: dict = {}
+    for i, c in enumerate(cls.tolist()):
+        members.setdefault(c, []).append(i)
+    spread = np.zeros(len(voc), weight.dtype)
+
+    def packed(rows):
+        """Rows with their elements end to end."""
+        n = ends[rows] - start[rows]
+        stop = np.cumsum(n)
+        at = np.repeat(start[rows] - (stop - n), n) + np.arange(n.sum())
+        return rows, total[rows], stop - n, stop, spot[at], weight[at]
+
+    rest = packed(np.argsort(total, kind="stable"))
+    live = np.ones(len(rest[0]), bool)  # rows of classes not yet reached
+    out, todo = [], []
+
+    def reach(c):
+        mine = members.pop(c)
+        todo.extend(mine)
+        live[mine] = False
+
+    while members:
+        if not todo:
+            reach(next(iter(members)))
+        if 2 * live[rest[0]].sum() <= len(rest[0]):
+            rest = packed(rest[0][live[rest[0]]])
+        i = todo.pop()
+        rows, tot, begin, stop, at, w = rest
+        low, high = np.searchsorted(tot, threshold * total[i] - 1e-6), np.searchsorted(tot, total[i] / threshold + 1e-6, "right")
+        if low == high:
+            continue
+        own = spot[start[i] : ends[i]]
+        spread[own] = weight[start[i] : ends[i]]
+        part = slice(begin[low], stop[high - 1])
+        common = np.add.reduceat(np.minimum(spread[at[part]], w[part]), begin[low:high] - begin[low])
+        spread[own] = 0
+        hit = rows[low:high][common >= threshold * (total[i] + tot[low:high] - common) - 1e-9]
+        for j in hit[live[hit]].tolist():
+            if live[j]:
+                out.append((i, j))
+                reach(cls[j])
+    return out
 
-def _longer(rest: DataFrame, keys: DataFrame, bands: int, level: int) -> DataFrame:
-    """Members under keys of one more band. At first half the circle of bands is tried, which covers every pair of bands."""
-    steps = F.sequence(F.lit(1), F.lit(bands // 2 if level == 0 else min(4, bands // 2)))
-    band = lambda o: F.pmod(F.col("last") + o, F.lit(bands)).cast("int")
-    more = rest.join(keys, "node").select("node", "key", F.explode(F.transform(steps, lambda o: F.struct(band(o).alias("last"), F.element_at("keys", band(o) + 1).alias("key2")))).alias("x"))
-    return more.select("node", F.col("x.last").alias("last"), F.xxhash64("key", "x.last", "x.key2").alias("key"))
+
+def _joined(crowds: DataFrame, counts: DataFrame, threshold: float) -> DataFrame:
+    """(a, b): links between roots of one crowd whose texts are similar enough. ``crowds``: (node, root, crowd)."""
+
+    def run(batches):
+        for t in _runs(batches):
+            root, el, wt = t.column(1).to_pylist(), t.column(2).combine_chunks(), t.column(3).combine_chunks()
+            number = {r: i for i, r in enumerate(dict.fromkeys(root))}
+            if len(number) == 1:
+                continue
+            ends = np.cumsum(np.asarray(el.value_lengths()).astype(np.int64))
+            found = joints(ends, np.asarray(el.flatten()), np.asarray(wt.flatten()).astype(np.float64), np.array([number[r] for r in root]), threshold)
+            if found:
+                yield pa.RecordBatch.from_arrays([pa.array([root[x[e]] for x in found], pa.binary()) for e in (0, 1)], ["a", "b"])
+
+    m = crowds.join(counts, "node")
+    size = crowds.join(counts.select("node", F.size("el").alias("s")), "node").groupBy("crowd").agg(F.sum("s").alias("s"), F.count("*").alias("n"))
+    size = size.select("crowd", F.when(F.col("s") <= ENTRIES, 1).otherwise(F.least(F.ceil(F.col("s") * 2 / ENTRIES), F.col("n"))).alias("n_parts"))
+    dealt = _dealt(m.join(size, "crowd"), "crowd", F.col("n_parts"))
+    return dealt.select("g", "root", "el", "wt").mapInArrow(run, "a binary, b binary")
 
 
 def linked(signed: DataFrame, docs: DataFrame, threshold: float = 0.8, k: int = 120, band: int = 5, size: int = 5, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """(node, root): classes of the nodes that have links. ``signed``: node, low, sig, keys.
 
-    A sure estimate settles a pair. Of the doubtful ones, a node's best goes to
-    the exact check first, then all that would still join two classes. Only links
-    so proven close a bucket: as long as its members belong to several classes,
-    those of different classes go on meeting, linked ones too.
+    A sure estimate settles a pair. A doubtful one puts its classes into one crowd, whose texts meet on their exact counts.
     """
     slack = 3.8 * (threshold * (1 - threshold) / k) ** 0.5  # beyond it an estimate settles a link
-    sig, keys, ids = signed.select("node", "sig"), signed.select("node", "keys"), signed.select("node", F.col("low").alias("id"))
-    counted: list[DataFrame] = []
-
-    def again(pairs, roots):
-        """Pairs under the roots of now, without those in one class."""
-        side = lambda c: roots.select(F.col("node").alias(c), F.col("root").alias(f"r{c}"))
-        p = pairs.drop("ra", "rb").join(side("a"), "a", "left").join(side("b"), "b", "left")
-        return p.withColumns({"ra": F.coalesce("ra", "a"), "rb": F.coalesce("rb", "b")}).filter(F.col("ra") != F.col("rb"))
-
-    def settle(rated, roots):
-        """Roots after the pairs of this round."""
-        ends = lambda e: e.select(F.col("ra").alias("a"), F.col("rb").alias("b"))
-        sure = rated.filter(F.col("est") >= threshold + slack)
-        doubt = table(rated.filter((F.col("est") >= threshold - slack) & (F.col("est") < threshold + slack)))
-        if doubt.isEmpty():
-            discard(doubt)
-            return merged(roots, ends(sure))
-        nodes = doubt.select(F.col("a").alias("node")).union(doubt.select("b")).distinct()
-        for c in counted:
-            nodes = nodes.join(c.select("node"), "node", "left_anti")
-        counted.append(_counted(nodes, docs, ids, size, doc_id, text))
-        counts = counted[0]
-        for c in counted[1:]:
-            counts = counts.union(c)
-        best = doubt.groupBy("a").agg(F.max_by(F.struct("b", "ra", "rb"), F.struct("est", "b")).alias("x")).select("a", "x.*").join(sure.select("a"), "a", "left_anti")
-        good = table(_exact(best, counts, threshold), batch=512)
-        roots = merged(roots, ends(sure).union(ends(good)))
-        more = table(_exact(again(doubt, roots), counts, threshold), batch=512)
-        roots = merged(roots, ends(more))
-        discard(doubt, good, more)
-        return roots
-
-    member = signed.select("node", F.posexplode("keys").alias("last", "key"))
+    sure, doubt = threshold + slack, threshold - slack
+    sig, ids = signed.select("node", "sig"), signed.select("node", F.col("low").alias("id"))
+    member = signed.select("node", F.explode("keys").alias("key"))
     shared = table(member.join(member.groupBy("key").agg(F.count("*").alias("n")).filter(F.col("n") > 1), "key"))
-    own = [F.col("a").alias("ra"), F.col("b").alias("rb")]
     small, large = shared.filter(F.col("n") <= SMALL), shared.filter(F.col("n") > SMALL)
-    met = small.select("key", F.col("node").alias("a")).join(small.select("key", F.col("node").alias("b")), "key").filter(F.col("a") < F.col("b")).select("a", "b", *own)
-    # the leader is the member that meets the most others: of edited copies, the one nearest to all
-    central = large.groupBy("node").agg(F.sum("n").alias("meets"))
-    lead = large.join(central, "node").groupBy("key").agg(F.max_by("node", F.struct("meets", "node")).alias("leader"))
-    rest = table(large.join(lead, "key").filter(F.col("node") != F.col("leader")).select("node", "last", "key", "leader"))
-    star = rest.select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b")).select("a", "b", *own)
-    tried = [table(_rated(met.union(star).distinct(), sig))]
+    met = small.select("key", F.col("node").alias("a")).join(small.select("key", F.col("node").alias("b")), "key").filter(F.col("a") < F.col("b")).select("a", "b").distinct()
+    pairs = _rated(met, sig).filter(F.col("est") >= doubt).select("a", "b", (F.col("est") >= sure).alias("sure"))
+    found = table(pairs.union(_bonded(large, sig, sure, doubt)), batch=4096)
     discard(shared)
-    roots = settle(tried[0], None)
-    level, slots = 0, 1
-    while True:
-        # leaders have met everybody in their buckets and are gone; the others meet where classes still differ
-        now = rest.select("node", "last", "key").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-        sizes = now.groupBy("key", "root").agg(F.count("*").alias("n")).groupBy("key").agg(F.sum("n").alias("n"), F.max("n").alias("most"), F.max_by("root", F.struct("n", "root")).alias("main"))
-        sizes = sizes.filter(F.col("n") > F.col("most")).select("key", "main", (F.col("n") - F.col("most")).alias("others"))
-        now = table(now.join(sizes, "key"))
-        discard(rest)
-        if now.isEmpty():
-            discard(now)
-            break
-        few, many = now.filter(F.col("others") <= CROSS), now.filter(F.col("others") > CROSS)
-        other = few.filter(F.col("root") != F.col("main")).select("key", F.col("node").alias("x"), F.col("root").alias("rx"))
-        met = other.join(few.select("key", "main", F.col("node").alias("y"), F.col("root").alias("ry")), "key").filter((F.col("rx") != F.col("ry")) & ((F.col("ry") == F.col("main")) | (F.col("x") < F.col("y"))))
-        met = met.select(*_pair("x", "y", "rx", "ry"))
-        lead = None
-        if not many.isEmpty():
-            central = many.groupBy("node").agg(F.sum("others").alias("meets"))
-            lead = table(many.join(central, "node").groupBy("key", F.pmod(F.xxhash64("node"), F.lit(slots)).alias("slot")).agg(F.max_by(F.struct("node", "root"), F.struct("meets", "node")).alias("x")).select("key", F.col("x.node").alias("y"), F.col("x.root").alias("ry")))
-            met = met.union(many.join(lead, "key").filter(F.col("root") != F.col("ry")).select(*_pair("node", "y", "root", "ry")))
-        done = tried[0].select("a", "b")
-        for t in tried[1:]:
-            done = done.union(t.select("a", "b"))
-        tried.append(table(_rated(met.distinct().join(done, ["a", "b"], "left_anti"), sig)))
-        roots = settle(tried[-1], roots)
-        if lead is None:
-            discard(now)
-            break
-        rest = many.join(lead.select("key", F.col("y").alias("node")), ["key", "node"], "left_anti").select("node", "last", "key")
-        if level < LONGER:
-            rest, level = table(_longer(rest, keys, k // band, level)), level + 1
-        else:
-            rest, slots = table(rest), slots * 2
-        discard(now, lead)
-    discard(*tried, *counted)
+    roots = merged(None, found.filter("sure").select("a", "b"))
+    side = lambda c: roots.select(F.col("node").alias(c), F.col("root").alias(f"r{c}"))
+    open_ = found.filter("NOT sure").select("a", "b").distinct().join(side("a"), "a", "left").join(side("b"), "b", "left")
+    open_ = table(open_.select(F.coalesce("ra", "a").alias("a"), F.coalesce("rb", "b").alias("b")).filter(F.col("a") != F.col("b")).distinct())
+    discard(found)
+    if open_.isEmpty():
+        discard(open_)
+        return roots
+    tops = components(open_)
+    alone = tops.join(roots.select("node"), "node", "left_anti").select("node", F.col("node").alias("root"), F.col("root").alias("crowd"))
+    crowds = table(roots.join(tops.select(F.col("node").alias("root"), F.col("root").alias("crowd")), "root").select("node", "root", "crowd").union(alone))
+    discard(open_, tops)
+    counts = _counted(crowds.select("node"), docs, ids, size, doc_id, text)
+    links = table(_joined(crowds, counts, threshold), batch=512)
+    discard(crowds, counts)
+    roots = merged(roots, links)
+    discard(links)
     return roots
 
 

@@ -392,6 +392,63 @@ def test_chains_of_edits_and_large_groups_equal_brute_force(spark):
     assert [got[i] for i, _ in rows] == want
 
 
+def test_a_text_before_one_without_shingles_keeps_its_signature(spark):
+    rng = random.Random(4)
+    long = " ".join(rng.choice("abcdefgh") + str(rng.randrange(900)) for _ in range(400)).split()
+    edited = [*long[:200], "other", *long[201:]]
+    rows = [(0, " ".join(long)), (1, "too short"), (2, None), (3, " ".join(edited)), (4, "...")]
+    df = docs_of(spark, rows).coalesce(1)
+    sizes = {r["id"]: (r["sig"] and len(r["sig"]), r["keys"] and len(r["keys"])) for r in dart_minhash.sign(df).collect()}
+    assert sizes == {0: (120, 24), 1: (None, None), 2: (None, None), 3: (120, 24), 4: (None, None)}
+    assert {r["doc_id"]: r["class_id"] for r in dart_minhash.classes(df).collect()} == {0: 0, 1: 1, 2: 2, 3: 0, 4: 4}
+
+
+def test_a_crowded_bucket_loses_no_pair_without_a_second_shared_key(spark, near):
+    rng = random.Random(7)
+    sig = lambda: [rng.randrange(2**31) for _ in range(120)]
+    same = sig()
+    signed = [(bytes([i]), i, same if i in (3, 4) else sig(), [1, *(rng.randrange(2**60) for _ in range(23))]) for i in range(80)]
+    df = spark.createDataFrame(signed, "node binary, low long, sig array<int>, keys array<long>")
+    roots = {bytes(r["node"]): bytes(r["root"]) for r in dart_minhash.linked(df, docs_of(spark, near)).collect()}
+    assert roots.get(b"\x03") == roots.get(b"\x04") == b"\x03"
+    assert all(x == y for x, y in roots.items() if x != b"\x04")
+
+
+def test_groups_cut_into_blocks_equal_brute_force(spark, near, monkeypatch):
+    monkeypatch.setattr(dart_minhash, "SMALL", 1)
+    monkeypatch.setattr(dart_minhash, "BLOCK", 6)
+    monkeypatch.setattr(dart_minhash, "ENTRIES", 500)
+    got = {r["doc_id"]: r["class_id"] for r in dart_minhash.classes(docs_of(spark, near)).collect()}
+    assert [got[i] for i, _ in near] == brute_classes(near)
+
+
+def test_links_of_a_block_connect_what_all_its_pairs_connect():
+    rng = np.random.default_rng(3)
+
+    def parts(n, pairs):
+        label = np.arange(n)
+        for x, y in pairs:
+            label[label == max(label[x], label[y])] = min(label[x], label[y])
+        return label.tolist()
+
+    for _ in range(20):
+        n = int(rng.integers(1, 50))
+        sig = rng.integers(0, 3, (4, 20))[rng.integers(0, 4, n)]
+        sig = np.where(rng.random(sig.shape) < 0.25, rng.integers(0, 9, sig.shape), sig)
+        est = (sig[:, None] == sig[None]).mean(2)
+        out = dart_minhash.bonds(sig, 0.8, 0.6)
+        assert parts(n, [x[:2] for x in out if x[2]]) == parts(n, np.argwhere(est >= 0.8))
+        assert parts(n, [x[:2] for x in out]) == parts(n, np.argwhere(est >= 0.6)) and len(out) < 2 * n
+        count = rng.integers(1, 4, (n, 12)) * (rng.random((n, 12)) < 0.7)
+        count[:, 0] = 1
+        cls, low = rng.integers(0, n, n), np.minimum(count[:, None], count[None]).sum(2)
+        like = low >= 0.8 * (count.sum(1)[:, None] + count.sum(1)[None] - low) - 1e-9
+        row, element = np.nonzero(count)
+        out = dart_minhash.joints(np.cumsum(np.bincount(row, minlength=n)), element, count[row, element].astype(float), cls, 0.8)
+        own = np.argwhere(cls[:, None] == cls[None]).tolist()
+        assert parts(n, own + out) == parts(n, own + np.argwhere(like).tolist()) and len(out) < n
+
+
 def test_one_document_of_each_class_stays(spark, near):
     rows = [*near, near[0], near[0], (None, "null id text that is alone here"), (near[3][0], "an id again with another text")]
     kept = dart_minhash.representatives(docs_of(spark, rows))
