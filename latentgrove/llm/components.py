@@ -4,7 +4,8 @@ Each round points the larger neighbours of a node to its smallest one, first
 for all neighbours, then for the smaller ones, until only stars are left. Only
 minima are aggregated (before the shuffle); no neighbourhood is gathered in one
 task. Rounds grow with the logarithm of the diameter; each is cut off by a table.
-Before, each partition shrinks its own edges to stars by union-find.
+Before, each partition shrinks its own edges to stars by union-find; a small rest
+is finished so by one task.
 New edges are merged into known components on the graph of roots alone.
 """
 
@@ -65,10 +66,17 @@ def _stars(e: DataFrame) -> bool:
     return ends.groupBy("x").agg(F.sum("down").alias("d"), F.max("up").alias("u")).filter("d > 1 OR d > 0 AND u > 0").isEmpty()
 
 
+#: Shrunken edges that one task joins at once, without rounds; some 100 bytes each there.
+LOCAL_EDGES = 1 << 18
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, root): for every node of an edge (a, b), the smallest node of its component."""
     e = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter(F.col("a") != F.col("b")).distinct()
     e = table(_shrunk(e))
+    if 0 < e.count() <= LOCAL_EDGES:
+        e, old = table(_shrunk(e.coalesce(1))), e
+        discard(old)
     while not _stars(e):
         e, old = table(_shrunk(_small(_large(e)))), e
         discard(old)

@@ -272,14 +272,14 @@ def _runs(batches):
         yield pa.Table.from_batches(held)
 
 
-def bonds(sig: np.ndarray, sure: float, doubt: float) -> list[tuple[int, int, bool]]:
-    """Pairs (i, j, is sure) of rows, fewer than two a row, that connect all that the pairs of at least ``sure``, and of at least ``doubt``, connect.
+def bonds(sig: np.ndarray, sure: float, doubt: float) -> tuple[np.ndarray, np.ndarray]:
+    """A row of each row's class, which the pairs of at least ``sure`` connect, and of its crowd, which those of at least ``doubt`` do.
 
     A row is compared with all that no class has yet. So two rows that were never compared are in one class by sure pairs.
     """
     n, k = sig.shape
-    left, rest, crowd = np.arange(n), np.ascontiguousarray(sig.T), np.arange(n)
-    out, todo = [], []
+    left, rest, cls, crowd = np.arange(n), np.ascontiguousarray(sig.T), np.arange(n), np.arange(n)
+    todo: list[int] = []
     while len(left):
         if not todo:
             todo.append(left[0])
@@ -290,32 +290,39 @@ def bonds(sig: np.ndarray, sure: float, doubt: float) -> list[tuple[int, int, bo
         near = np.flatnonzero(est >= doubt)
         if not len(near):
             continue
-        mine = est[near] >= sure
-        at = left[near]
-        out += [(i, j, True) for j in at[mine].tolist()]
-        other, first = np.unique(crowd[at], return_index=True)
-        out += [(i, j, False) for c, j, s in zip(other.tolist(), at[first].tolist(), mine[first].tolist(), strict=True) if c != crowd[i] and not s]
+        other = np.unique(crowd[left[near]])
         if (other != crowd[i]).any():
             crowd[np.isin(crowd, other)] = crowd[i]
+        mine = est[near] >= sure
         if mine.any():
-            todo += at[mine].tolist()
+            cls[left[near[mine]]] = cls[i]
+            todo += left[near[mine]].tolist()
             keep = np.ones(len(left), bool)
             keep[near[mine]] = False
             left, rest = left[keep], np.ascontiguousarray(rest[:, keep])
-    return out
+    return cls, crowd
 
 
 def _bonded(large: DataFrame, sig: DataFrame, sure: float, doubt: float) -> DataFrame:
-    """(a, b, sure): links that connect what shares a bucket of ``large`` (node, key, n) and is similar enough."""
+    """(a, b, sure): links that connect what shares a bucket of ``large`` (node, key, n) and is similar enough, as stars."""
 
     def run(batches):
         for t in _runs(batches):
             node, s = t.column(1).to_pylist(), t.column(2).combine_chunks()
-            m = np.asarray(s.flatten()).reshape(len(node), -1)
-            if found := bonds(m, sure, doubt):
-                a, b, c = zip(*found, strict=True)
-                a, b = [node[i] for i in a], [node[i] for i in b]
-                yield pa.RecordBatch.from_arrays([pa.array(list(map(min, a, b)), pa.binary()), pa.array(list(map(max, a, b)), pa.binary()), pa.array(c, pa.bool_())], ["a", "b", "sure"])
+            out = []
+            low: dict = {}  # smallest node of each class and crowd
+            labels = bonds(np.asarray(s.flatten()).reshape(len(node), -1), sure, doubt)
+            for kind, of in enumerate(labels):
+                for x, i in zip(node, of.tolist(), strict=True):
+                    low[kind, i] = min(x, low.get((kind, i), x))
+            for x, c, w in zip(node, *(of.tolist() for of in labels), strict=True):
+                own, top = low[0, c], low[1, w]
+                if x != own:
+                    out.append((own, x, True))
+                elif x != top:
+                    out.append((top, x, False))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(zip(*out, strict=True), (pa.binary(), pa.binary(), pa.bool_()), strict=True)], ["a", "b", "sure"])
 
     dealt = _dealt(large.join(sig, "node"), "key", F.when(F.col("n") <= BLOCK, 1).otherwise(F.ceil(F.col("n") * 2 / BLOCK)))
     return dealt.select("g", "node", "sig").mapInArrow(run, "a binary, b binary, sure boolean")

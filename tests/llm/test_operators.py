@@ -422,6 +422,15 @@ def test_groups_cut_into_blocks_equal_brute_force(spark, near, monkeypatch):
     assert [got[i] for i, _ in near] == brute_classes(near)
 
 
+def test_components_are_alike_by_rounds_and_by_one_task(spark, monkeypatch):
+    edges = spark.createDataFrame([(i, i + 1) for i in range(0, 60) if i % 20 != 19], "a long, b long").repartition(5)
+    want = [(i, i // 20 * 20) for i in range(60)]
+    for most in (0, 1 << 18):
+        monkeypatch.setattr("latentgrove.llm.components.LOCAL_EDGES", most)
+        got = sorted((r["node"], r["root"]) for r in components(edges).collect())
+        assert got == want
+
+
 def test_links_of_a_block_connect_what_all_its_pairs_connect():
     rng = np.random.default_rng(3)
 
@@ -436,9 +445,8 @@ def test_links_of_a_block_connect_what_all_its_pairs_connect():
         sig = rng.integers(0, 3, (4, 20))[rng.integers(0, 4, n)]
         sig = np.where(rng.random(sig.shape) < 0.25, rng.integers(0, 9, sig.shape), sig)
         est = (sig[:, None] == sig[None]).mean(2)
-        out = dart_minhash.bonds(sig, 0.8, 0.6)
-        assert parts(n, [x[:2] for x in out if x[2]]) == parts(n, np.argwhere(est >= 0.8))
-        assert parts(n, [x[:2] for x in out]) == parts(n, np.argwhere(est >= 0.6)) and len(out) < 2 * n
+        for got, least in zip(dart_minhash.bonds(sig, 0.8, 0.6), (0.8, 0.6), strict=True):
+            assert parts(n, enumerate(got)) == parts(n, np.argwhere(est >= least))
         count = rng.integers(1, 4, (n, 12)) * (rng.random((n, 12)) < 0.7)
         count[:, 0] = 1
         cls, low = rng.integers(0, n, n), np.minimum(count[:, None], count[None]).sum(2)
