@@ -292,3 +292,51 @@ def test_spill_trees_agree_in_any_phase(pts):
     one, two = B.build_spill(pts, 0.2, 20), B.build_spill(pts, 0.2, 20, local_below=60)
     assert rows(one.members) == rows(two.members) and rows(one.nodes) == rows(two.nodes)
     assert "FlatMapGroupsInArrow" not in one.members._jdf.queryExecution().optimizedPlan().toString() and one.members.rdd.getNumPartitions() <= 8
+
+
+@pytest.fixture(scope="module")
+def copied(spark, pts):
+    """Points of which 40 are equal, and their forest: each tree has a leaf over the limit."""
+    one = pts.filter("point_id = 5").select("v")
+    same = one.crossJoin(spark.range(1000, 1040).withColumnRenamed("id", "point_id")).select("point_id", "v")
+    both = pts.unionByName(same).persist()
+    return both, Fo.build_forest(both, 6, 16, seed=3)
+
+
+@pytest.mark.parametrize("metric", ["cosine", "euclidean"])
+@pytest.mark.parametrize("exclude_self", [True, False])
+@pytest.mark.parametrize("scale", [1, 1 << 14])
+def test_leaves_rank_as_their_candidates(copied, monkeypatch, metric, exclude_self, scale):
+    """Bit for bit, with leaves in parts, and where sums are rounded; the search makes no row for a candidate."""
+    monkeypatch.setattr(P, "LEAF_PART", 8)
+    monkeypatch.setattr(P, "CELLS", 64)
+    both, forest = copied
+    assert forest.nodes.filter("is_leaf and n > 16").count() >= 6
+    v = F.transform("v", lambda x: x * scale)
+    points = both.withColumn("v", v)
+    q = both.filter("point_id % 20 = 0").select(F.col("point_id").alias("query_id"), v.alias("v"))
+    routed = P.route(forest, both.filter("point_id % 20 = 0").withColumnRenamed("point_id", "query_id"))
+    want = P.rerank(P.candidates(forest, routed, exclude_self), points, q, 10, metric)
+    assert rows(P.rerank_in_leaves(forest, routed, points, q, 10, metric, exclude_self)) == rows(want)
+    plan = P.search(forest, q, 10, space="original", points=points, metric=metric)._jdf.queryExecution().optimizedPlan().toString()
+    assert "Aggregate [query_id" not in plan and "count(" not in plan
+
+
+def test_a_large_forest_is_walked_by_groups_of_trees(forest, q, monkeypatch):
+    """A node table over the bound is walked by joins only where one tree alone is over it."""
+    want = rows(P.route_by_levels(forest, q))
+    most = forest.nodes.filter("not is_leaf").groupBy("tree_id").count().agg(F.max("count")).first()[0]
+
+    def joins(*_):
+        raise AssertionError("walked by joins")
+
+    monkeypatch.setattr(P, "route_by_levels", joins)
+    assert rows(P.route(forest, q, most)) == want
+    with pytest.raises(AssertionError, match="walked by joins"):
+        P.route(forest, q, most - 1)
+
+
+def test_axes_of_many_keys():
+    for dim in (1, 7, 32, 64, 130):
+        got = seeds.sign_axes(-5, np.array([1, 2, 77]), dim)
+        assert got.shape == (3, dim) and all((got[i] == seeds.axis(-5, k, dim)).all() for i, k in enumerate((1, 2, 77)))
