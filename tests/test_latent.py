@@ -124,3 +124,21 @@ def test_gram_in_slices_and_a_tree_of_sums(spark, monkeypatch):
     want = dense @ v / np.maximum(np.linalg.norm(dense @ v, axis=1, keepdims=True), 1e-300)
     assert np.allclose(got @ got.T, want @ want.T, atol=1e-4)
     assert L.fit_latent(a, 12, 12, 0, thin_tol=0.5).sigma.shape[0] < 12
+
+
+def test_term_counts_are_columns_and_go_once_packed(spark, data, monkeypatch):
+    """The latent model's rows, without a checkpoint of the term counts and with no table of them left."""
+    from latentgrove.plans import cleaning_queries as CQ
+    from latentgrove.sources import store
+
+    kept, left = [], []
+    monkeypatch.setattr(CQ, "keep", lambda df: (kept.append(df.columns), store.keep(df))[1])
+    monkeypatch.setattr(CQ, "table", lambda df: (left.append(t := store.table(df)), t)[1], raising=False)
+    a, _ = CQ.latent(spark, data)
+    assert not any("tf" in c for c in kept)
+    fs = spark._jvm.org.apache.hadoop.fs
+    assert len(left) == 1 and not fs.Path(left[0]._kept_at).getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).exists(fs.Path(left[0]._kept_at))
+    monkeypatch.undo()
+    w, _, _ = CQ._weights(spark, data)
+    cells = lambda df: sorted((r["doc_id"], r["idx"], [round(x, 9) for x in r["val"]]) for r in df.collect())
+    assert cells(a) == cells(CQ.C.pack_rows(CQ.C.unit_rows(w))) and a.count() > 100
