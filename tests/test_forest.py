@@ -340,3 +340,23 @@ def test_axes_of_many_keys():
     for dim in (1, 7, 32, 64, 130):
         got = seeds.sign_axes(-5, np.array([1, 2, 77]), dim)
         assert got.shape == (3, dim) and all((got[i] == seeds.axis(-5, k, dim)).all() for i, k in enumerate((1, 2, 77)))
+
+
+@pytest.mark.parametrize("part", [8, 2048])
+@pytest.mark.parametrize("more", [{}, {"max_depth": 2}, {"kind": "coordinate"}])
+def test_every_leaf_has_its_diameter(copied, monkeypatch, more, part):
+    """Oversize leaves too: of equal points, at the last depth, and of unequal points with one projection, whole or in blocks."""
+    monkeypatch.setattr(M, "CELL_PART", part)
+    both, _ = copied
+    points = both.withColumn("v", F.concat(F.array(F.lit(7).cast("long")), F.slice("v", 2, 15))) if more.get("kind") else both
+    forest = Fo.build_forest(points, 2, 16, seed=3, **more)
+    v = {r["point_id"]: np.array(r["v"], float) for r in points.collect()}
+    cells: dict = {}
+    for r in forest.members.collect():
+        cells.setdefault((r["tree_id"], r["leaf_id"]), []).append(v[r["point_id"]])
+    assert max(map(len, cells.values())) > 16
+    by_depth: dict = {}
+    for (tree, leaf), x in cells.items():
+        by_depth.setdefault((tree, leaf.bit_length() - 1), []).append(max(((np.array(x) - y) ** 2).sum(1).max() for y in x))
+    want = sorted((*k, len(d), round(float(np.mean(d)) / 2**40, 6)) for k, d in by_depth.items())
+    assert sorted(map(tuple, M.cell_diameter(forest, points).collect())) == want
